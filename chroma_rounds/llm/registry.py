@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from chroma_rounds.llm import decontaminate, token_planes
+from chroma_rounds.llm import decontaminate, mixing, sentence_spans, sharding, token_planes
 from chroma_rounds.llm.common import read_table
 
 
@@ -12,6 +12,14 @@ def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.benchmark_overlaps(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
 
+def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.assign_shards(read_table(spark, sf_dir, "documents"))
+
+
+def op7_pfair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mixed(read_table(spark, sf_dir, "documents"))
+
+
 def op9_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     from chroma_rounds import _tokenizer_assets
 
@@ -19,9 +27,16 @@ def op9_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_planes.token_digest(token_planes.write_token_segments(read_table(spark, sf_dir, "documents"), path))
 
 
+def op10_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentence_spans.without_repeated_spans(read_table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op2_decontamination": op2_decontamination,
+    "op4_sharding": op4_sharding,
+    "op7_pfair_mixing": op7_pfair_mixing,
     "op9_token_planes": op9_token_planes,
+    "op10_sentence_spans": op10_sentence_spans,
 }
 
 ORACLES = {
