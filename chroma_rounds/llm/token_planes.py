@@ -12,6 +12,10 @@ Rows with one ``doc_id`` stay apart, ordered by text. An empty table gives no se
 
 from __future__ import annotations
 
+import os
+import re
+import sys
+import types
 import zlib
 from collections.abc import Iterator
 
@@ -26,7 +30,9 @@ from chroma_rounds.llm.common import partitions, stored
 END_ID = 1
 BLOCK_IDS = 16_384
 SEGMENT_IDS = 524_288
-WORDS_KEPT = 300_000
+WORDS_KEPT = 250_000
+#: Beyond these, lower case may depend on more than the letter.
+BEYOND_LATIN = re.compile("[^\\x00-\u012f\u0131-\u017f]")
 WIDTH = 32
 SEGMENTS = "shard int, seq int, doc_ids array<bigint>, counts array<bigint>, n_ids bigint, planes string, plane_sizes array<int>, body binary"
 
@@ -77,49 +83,84 @@ class WordIds(dict):
     """Ids of texts by way of their pieces between ASCII blanks, each piece encoded once.
 
     Right for tokenizers that drop white space and let no token span it; a piece's ids
-    then don't depend on its neighbours. At most ``WORDS_KEPT`` pieces stay between batches.
+    then don't depend on its neighbours. Beyond ``kept`` pieces, those met once go, and
+    then all; the worker process keeps the rest for its next tasks.
     """
 
-    def __init__(self, path: str, end_id: int):
+    @classmethod
+    def of_process(cls, path: str, end_id: int, lower: bool) -> WordIds:
+        """The one of this worker process."""
+        store = sys.modules.setdefault("_word_ids_of_process", types.ModuleType("_word_ids_of_process")).__dict__
+        key = (path, end_id, lower)
+        if key not in store:
+            store[key] = cls(path, end_id, lower)
+        return store[key]
+
+    def __init__(self, path: str, end_id: int, lower: bool = True, kept: int = WORDS_KEPT):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.end_id = Tokenizer.from_file(path), end_id
-        self.reset()
-
-    def reset(self) -> None:
-        self.clear()
-        self.new: list[str] = []
-        self.pool, self.first, self.count = np.array([self.end_id], np.uint32), np.zeros(1, np.int64), np.ones(1, np.int64)
+        self.tokenizer, self.end_id, self.lower, self.kept = Tokenizer.from_file(path), end_id, lower, kept
+        self.new: list[tuple[int, str]] = []
+        self.joint: list[tuple[int, int, int]] = []
+        self.pool, self.first, self.count, self.used = np.array([end_id], np.uint32), np.zeros(1, np.int64), np.ones(1, np.int64), np.zeros(1, np.int64)
 
     def __missing__(self, piece: str) -> int:
-        self.new.append(piece)
-        self[piece] = n = len(self) + 1
+        if piece[-1:] in (".", ",") and piece[-2:-1].isalpha() and not BEYOND_LATIN.match(piece[-2]):
+            joint = (self[piece[:-1]], self[piece[-1]])  # a letter and a stop never share a token
+            self[piece] = n = len(self) + 1
+            self.joint.append((n, *joint))
+        else:
+            self[piece] = n = len(self) + 1
+            self.new.append((n, piece))
         return n
 
+    def shrink(self) -> None:
+        """Keeps the end id and the pieces met more than once, if they are half of all at most."""
+        stay = [(w, k) for w, k in self.items() if self.used[k] > 1]
+        stay = stay if 2 * len(stay) < self.kept else []
+        old = np.array([0, *(k for _, k in stay)], np.int64)
+        first, count = self.first[old], self.count[old]
+        ends = np.cumsum(count)
+        self.pool = self.pool[np.repeat(first - (ends - count), count) + np.arange(int(ends[-1]))]
+        self.first, self.count, self.used = ends - count, count, self.used[old] // 2
+        self.clear()
+        self.update((w, n) for n, (w, _) in enumerate(stay, 1))
+
     def learn(self) -> None:
-        if not self.new:
+        if not self.new and not self.joint:
             return
-        got = [e.ids for e in self.tokenizer.encode_batch(self.new, add_special_tokens=False)]
-        counts = np.fromiter(map(len, got), np.int64, len(got))
-        ids = np.fromiter((i for x in got for i in x), np.uint32, int(counts.sum()))
-        starts = len(self.pool) + np.cumsum(counts) - counts
+        fresh = len(self) + 1 - len(self.first)
+        self.first, self.count, self.used = (np.concatenate([x, np.zeros(fresh, np.int64)]) for x in (self.first, self.count, self.used))
+        got = [e.ids for e in self.tokenizer.encode_batch_fast([w for _, w in self.new], add_special_tokens=False)]
+        self.put(np.fromiter((n for n, _ in self.new), np.int64, len(got)), np.fromiter(map(len, got), np.int64, len(got)), np.fromiter((i for x in got for i in x), np.uint32))
+        if self.joint:
+            at, stem, stop = np.array(self.joint, np.int64).T
+            pair = np.stack([stem, stop], 1).ravel()
+            count = self.count[pair]
+            ends = np.cumsum(count)
+            self.put(at, count.reshape(-1, 2).sum(1), self.pool[np.repeat(self.first[pair] - (ends - count), count) + np.arange(int(ends[-1]))])
+        self.new, self.joint = [], []
+
+    def put(self, at: np.ndarray, counts: np.ndarray, ids: np.ndarray) -> None:
+        self.first[at] = len(self.pool) + np.cumsum(counts) - counts
+        self.count[at] = counts
         self.pool = np.concatenate([self.pool, ids])
-        self.first = np.concatenate([self.first, starts])
-        self.count = np.concatenate([self.count, counts])
-        self.new = []
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids with an end id after each text, and the number of ids by text."""
-        if len(self) > WORDS_KEPT:
-            self.reset()
-        parts, words = [], np.zeros(len(texts), np.int64)
+        if len(self) > self.kept:
+            self.shrink()
+        parts, words, end = [], np.zeros(len(texts), np.int64), np.zeros(1, np.int64)
         for k, text in enumerate(texts):
+            if self.lower and (text.isascii() or not BEYOND_LATIN.search(text)):
+                text = text.lower()  # noqa: PLW2901
             pieces = text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
-            parts.append(np.fromiter(map(self.__getitem__, pieces), np.int64, len(pieces)))
-            parts.append(np.zeros(1, np.int64))
+            parts += [np.fromiter(map(self.__getitem__, pieces), np.int64, len(pieces)), end]
             words[k] = len(pieces) + 1
         self.learn()
-        at = np.concatenate(parts) if parts else np.zeros(0, np.int64)
+        at = np.concatenate(parts) if parts else end[:0]
+        self.used += np.bincount(at, minlength=len(self.used))
         lens = self.count[at]
         ends = np.cumsum(lens)
         total = int(ends[-1]) if len(ends) else 0
@@ -128,11 +169,11 @@ class WordIds(dict):
         return ids, np.diff(last, prepend=0)
 
 
-def segment_writer(path: str, end_id: int, planes: str, block_ids: int, segment_ids: int):
+def segment_writer(path: str, end_id: int, lower: bool, planes: str, block_ids: int, segment_ids: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        shard, seq, ids_of = TaskContext.get().partitionId(), 0, WordIds(path, end_id)
+        shard, seq, ids_of = TaskContext.get().partitionId(), 0, WordIds.of_process(path, end_id, lower)
         held: list[tuple] = []
         size = 0
 
@@ -162,16 +203,17 @@ def segment_writer(path: str, end_id: int, planes: str, block_ids: int, segment_
     return run
 
 
-def write_token_segments(docs: DataFrame, tokenizer_path: str, *, order: list | None = None, end_id: int = END_ID, planes: str = "bit", block_ids: int = BLOCK_IDS, segment_ids: int = SEGMENT_IDS) -> DataFrame:
+def write_token_segments(docs: DataFrame, tokenizer_path: str, *, order: list | None = None, end_id: int = END_ID, lower: bool = True, planes: str = "bit", block_ids: int = BLOCK_IDS, segment_ids: int = SEGMENT_IDS) -> DataFrame:
     """Encodes ``docs(doc_id, text)`` and stores the segments; returns them as read back from the shared folder.
 
     ``order``: columns to write by, ``doc_id`` if not given; documents equal in them are ordered by text.
+    ``lower``: the tokenizer lower-cases all letters, so pieces may be looked up in lower case.
     """
     keys = [F.col(c) for c in order or ["doc_id"]]
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), *[k.alias(f"_k{i}") for i, k in enumerate(keys)])
     names = [f"_k{i}" for i in range(len(keys))]
     dealt = rows.repartitionByRange(partitions(docs.sparkSession), *names).sortWithinPartitions(*names, "text").select("doc_id", "text")
-    return stored(dealt.mapInArrow(segment_writer(tokenizer_path, end_id, planes, block_ids, segment_ids), SEGMENTS), "token-segments")
+    return stored(dealt.mapInArrow(segment_writer(tokenizer_path, end_id, lower, planes, block_ids, segment_ids), SEGMENTS), "token-segments")
 
 
 def segment_starts(segments: DataFrame) -> DataFrame:
