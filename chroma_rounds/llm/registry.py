@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from chroma_rounds.llm import decontaminate, mixing, sentence_spans, sharding, token_planes
+from chroma_rounds.llm import decontaminate, line_quality, mixing, sentence_spans, sharding, token_planes
 from chroma_rounds.llm.common import read_table
 
 
@@ -20,6 +20,10 @@ def op7_pfair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mixed(read_table(spark, sf_dir, "documents"))
 
 
+def op8_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_quality.quality_scores(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
 def op9_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     from chroma_rounds import _tokenizer_assets
 
@@ -35,6 +39,7 @@ QUERIES = {
     "op2_decontamination": op2_decontamination,
     "op4_sharding": op4_sharding,
     "op7_pfair_mixing": op7_pfair_mixing,
+    "op8_line_quality": op8_line_quality,
     "op9_token_planes": op9_token_planes,
     "op10_sentence_spans": op10_sentence_spans,
 }
