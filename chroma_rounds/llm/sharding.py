@@ -42,7 +42,7 @@ def propagate(members: DataFrame, n_shards: int, quota: int, rounds: int) -> Dat
     for k in range(rounds):
         held = members.groupBy("hub", "shard").agg(F.count("*").alias("n"))
         wish = held.groupBy("hub").agg(F.max_by("shard", F.struct("n", F.xxhash64("hub", "shard"))).alias("wish"))
-        asked = members.join(wish, "hub")
+        asked = members.join(stored(wish, "shard-wishes"), "hub")  # a stored side lets the join split a large hub
         flows = asked.groupBy("shard", "wish").agg(F.count("*").alias("n")).collect()
         stay, come = [0] * n_shards, [0] * n_shards
         for r in flows:
@@ -63,7 +63,7 @@ def assign_shards(docs: DataFrame, n_shards: int = SHARDS, rounds: int = ROUNDS)
     """doc_id, size, text_crc32, law, shard, slot, grown_shard, and ``copies``, the size of the row's group."""
     rows = stored(sized(docs), "shard-rows")
     total = rows.count()
-    groups = rows.groupBy("hub").agg(F.count("*").alias("copies")).filter("copies > 1")
+    groups = stored(rows.groupBy("hub").agg(F.count("*").alias("copies")).filter("copies > 1"), "shard-groups")
     rows = rows.withColumn("shard", F.pmod(F.xxhash64("doc_id", "hub"), F.lit(n_shards)).cast("int"))
     linked = rows.join(groups, "hub")
     members = propagate(stored(linked, "shard-linked").select(*rows.columns, "copies"), n_shards, -(-total // n_shards), rounds)
