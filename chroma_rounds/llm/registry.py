@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from chroma_rounds.llm import decontaminate, line_quality, mixing, sentence_spans, sharding, token_planes
+from chroma_rounds.llm import decontaminate, line_quality, mixing, private_data, sentence_spans, sharding, token_planes
 from chroma_rounds.llm.common import read_table
 
 
+def op1_private_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return private_data.private_spans(read_table(spark, sf_dir, "documents"))
+
+
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.benchmark_overlaps(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
@@ -36,6 +40,7 @@ def op10_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_private_data": op1_private_data,
     "op2_decontamination": op2_decontamination,
     "op4_sharding": op4_sharding,
     "op7_pfair_mixing": op7_pfair_mixing,
