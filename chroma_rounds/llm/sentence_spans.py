@@ -23,6 +23,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chroma_rounds.llm.common import stored
+
 RUN = 3
 MIN_WORDS = 15
 LONG = 96
@@ -131,7 +133,7 @@ def without_repeated_spans(docs: DataFrame, *, run: int = RUN, min_words: int =
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumns({"key": F.coalesce("doc_id", F.lit(-(1 << 63))), "twin": F.xxhash64("text")})
     spans = rows.select("key", "twin", "text").mapInArrow(span_rows(run, min_words), "h bigint, key bigint, twin bigint, first int, size int")
     origin = F.struct("key", "twin", "first")
-    first = spans.groupBy("h").agg(F.min(origin).alias("origin"), F.max(origin).alias("other")).filter("origin < other").select("h", "origin")
+    first = stored(spans.groupBy("h").agg(F.min(origin).alias("origin"), F.max(origin).alias("other")).filter("origin < other").select("h", "origin"), "span-origins")  # a stored side lets the join split a large group
     later = spans.join(first, "h").filter(origin != F.col("origin"))
     covered = later.groupBy("key", "twin").agg(F.collect_set(F.shiftleft(F.col("first").cast("long"), 32) + F.col("size")).alias("covered"))
     joined = rows.join(covered, ["key", "twin"], "left")
