@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from chroma_rounds.llm import decontaminate, line_quality, mixing, private_data, sentence_spans, sharding, token_planes
+from chroma_rounds.llm import decontaminate, line_quality, mixing, ngram_join, private_data, sentence_spans, sharding, token_planes
 from chroma_rounds.llm.common import read_table
 
 
@@ -16,6 +16,10 @@ def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.benchmark_overlaps(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
 
+def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.similar_documents(read_table(spark, sf_dir, "documents"))
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign_shards(read_table(spark, sf_dir, "documents"))
 
@@ -42,6 +46,7 @@ def op10_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_private_data": op1_private_data,
     "op2_decontamination": op2_decontamination,
+    "op3_ngram_jaccard": op3_ngram_jaccard,
     "op4_sharding": op4_sharding,
     "op7_pfair_mixing": op7_pfair_mixing,
     "op8_line_quality": op8_line_quality,
