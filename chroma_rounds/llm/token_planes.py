@@ -30,7 +30,7 @@ from chroma_rounds.llm.common import partitions, stored
 END_ID = 1
 BLOCK_IDS = 16_384
 SEGMENT_IDS = 524_288
-WORDS_KEPT = 250_000
+WORDS_KEPT = 700_000
 #: Beyond these, lower case may depend on more than the letter.
 BEYOND_LATIN = re.compile("[^\\x00-\u012f\u0131-\u017f]")
 WIDTH = 32
