@@ -82,3 +82,63 @@ def ranked(df: DataFrame, group: str, order: list, label: str, out: str = "slot"
         .withColumn(out, F.col(local) + F.col("_shift"))
         .drop(part, local, "_shift")
     )
+
+
+def release(spark: SparkSession) -> None:
+    """Lets Spark drop the shuffle files of what is stored by now."""
+    spark.sparkContext._jvm.System.gc()
+
+
+BIT_BLOCK = 1 << 13
+MOST_BITS = 1 << 28
+
+
+def bit_places(keys, bits: int):
+    """Two places of each 64-bit key in a table of ``bits`` bits."""
+    import numpy as np
+
+    h = keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    mask = np.uint64(bits - 1)
+    return ((h >> np.uint64(20)) & mask).astype(np.int64), ((h ^ (h >> np.uint64(33))) & mask).astype(np.int64)
+
+
+def bit_table(keys: DataFrame, most_bits: int = MOST_BITS):
+    """A Bloom filter of the one long column of ``keys``, at most ``most_bits`` bits: what isn't in it isn't a key."""
+    import zlib
+
+    import numpy as np
+    import pyarrow as pa
+
+    bits = 1 << min(most_bits.bit_length() - 1, max((8 * BIT_BLOCK).bit_length() - 1, (12 * max(1, keys.count())).bit_length()))
+
+    def fill(batches):
+        table = np.zeros(bits, bool)
+        for batch in batches:
+            for places in bit_places(batch.column(0).to_numpy(zero_copy_only=False), bits):
+                table[places] = True
+        packed = np.packbits(table)
+        for b in range(len(packed) // BIT_BLOCK):
+            own = packed[b * BIT_BLOCK : (b + 1) * BIT_BLOCK]
+            if own.any():
+                yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([zlib.compress(own.tobytes(), 1)], pa.binary())], names=["block", "body"])
+
+    def joined(table):
+        out = np.zeros(BIT_BLOCK, np.uint8)
+        for raw in table.column("body").to_pylist():
+            out |= np.frombuffer(zlib.decompress(raw), np.uint8)
+        return pa.table({"block": pa.array(table.column("block").to_pylist()[:1], pa.int32()), "body": pa.array([zlib.compress(out.tobytes(), 1)], pa.binary())})
+
+    out = np.zeros(bits // 8, np.uint8)
+    for r in keys.mapInArrow(fill, "block int, body binary").groupBy("block").applyInArrow(joined, "block int, body binary").collect():
+        out[r["block"] * BIT_BLOCK : (r["block"] + 1) * BIT_BLOCK] = np.frombuffer(zlib.decompress(r["body"]), np.uint8)
+    return out
+
+
+def in_bits(keys, packed):
+    """Which of ``keys`` may be in the Bloom filter ``packed``."""
+    import numpy as np
+
+    ok = np.ones(len(keys), bool)
+    for places in bit_places(keys, 8 * len(packed)):
+        ok &= (packed[places >> 3] >> (7 - (places & 7)).astype(np.uint8)) & 1 == 1
+    return ok
