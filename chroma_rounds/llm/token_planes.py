@@ -34,6 +34,9 @@ WORDS_KEPT = 700_000
 #: Beyond these, lower case may depend on more than the letter.
 BEYOND_LATIN = re.compile("[^\\x00-\u012f\u0131-\u017f]")
 WIDTH = 32
+#: Byte-level vocabularies write a byte as the sign of its number, or, where that doesn't print, as the next sign from 256 on.
+PLAIN = {*range(33, 127), *range(161, 173), *range(174, 256)}
+BYTE_SIGNS = {b: 256 + n for n, b in enumerate(b for b in range(256) if b not in PLAIN)}
 SEGMENTS = "shard int, seq int, doc_ids array<bigint>, counts array<bigint>, n_ids bigint, planes string, plane_sizes array<int>, body binary"
 
 
@@ -103,6 +106,9 @@ class WordIds(dict):
         self.tokenizer, self.end_id, self.lower, self.kept = Tokenizer.from_file(path), end_id, lower, kept
         self.new: list[tuple[int, str]] = []
         self.joint: list[tuple[int, int, int]] = []
+        self.direct = True
+        probe = ["the", "größe", "naïveté", "àáâãåæçèéêëìíîïñòóôõöøùúûüýþÿ", "zzyzxqjw"]
+        self.direct = self.ids_of(probe) == [self.tokenizer.encode(w, add_special_tokens=False).ids for w in probe]
         self.pool, self.first, self.count, self.used = np.array([end_id], np.uint32), np.zeros(1, np.int64), np.ones(1, np.int64), np.zeros(1, np.int64)
 
     def __missing__(self, piece: str) -> int:
@@ -115,6 +121,20 @@ class WordIds(dict):
             self.new.append((n, piece))
         return n
 
+    def ids_of(self, pieces: list[str]) -> list[list[int]]:
+        """Pieces of letters alone go straight to the merges, as one token run; the others take the whole way."""
+        tokenize, out, slow = self.tokenizer.model.tokenize, [], []
+        for k, piece in enumerate(pieces):
+            if self.direct and piece.isalpha() and piece.islower() and not BEYOND_LATIN.search(piece):
+                mapped = piece if piece.isascii() else piece.encode().decode("latin-1").translate(BYTE_SIGNS)
+                out.append([t.id for t in tokenize(mapped)])
+            else:
+                out.append([])
+                slow.append(k)
+        for k, e in zip(slow, self.tokenizer.encode_batch_fast([pieces[k] for k in slow], add_special_tokens=False), strict=True):
+            out[k] = e.ids
+        return out
+
     def shrink(self) -> None:
         """Keeps the end id and the pieces met more than once, if they are half of all at most."""
         stay = [(w, k) for w, k in self.items() if self.used[k] > 1]
@@ -132,7 +152,7 @@ class WordIds(dict):
             return
         fresh = len(self) + 1 - len(self.first)
         self.first, self.count, self.used = (np.concatenate([x, np.zeros(fresh, np.int64)]) for x in (self.first, self.count, self.used))
-        got = [e.ids for e in self.tokenizer.encode_batch_fast([w for _, w in self.new], add_special_tokens=False)]
+        got = self.ids_of([w for _, w in self.new])
         self.put(np.fromiter((n for n, _ in self.new), np.int64, len(got)), np.fromiter(map(len, got), np.int64, len(got)), np.fromiter((i for x in got for i in x), np.uint32))
         if self.joint:
             at, stem, stop = np.array(self.joint, np.int64).T
