@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from chroma_rounds.llm import decontaminate, line_quality, mixing, ngram_join, private_data, sentence_spans, sharding, suffix_dedup, token_planes
+from chroma_rounds.llm import decontaminate, line_quality, mixing, ngram_join, private_data, progressive_jpeg, sentence_spans, sharding, suffix_dedup, token_planes
 from chroma_rounds.llm.common import read_table
 
 
@@ -24,6 +24,10 @@ def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign_shards(read_table(spark, sf_dir, "documents"))
 
 
+def op5_progressive_jpeg(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return progressive_jpeg.media_digest(read_table(spark, sf_dir, "documents"))
+
+
 def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.without_repeats(read_table(spark, sf_dir, "documents")).drop("kept")
 
@@ -52,6 +56,7 @@ QUERIES = {
     "op2_decontamination": op2_decontamination,
     "op3_ngram_jaccard": op3_ngram_jaccard,
     "op4_sharding": op4_sharding,
+    "op5_progressive_jpeg": op5_progressive_jpeg,
     "op6_suffix_dedup": op6_suffix_dedup,
     "op7_pfair_mixing": op7_pfair_mixing,
     "op8_line_quality": op8_line_quality,
