@@ -38,6 +38,7 @@ STEP = 0x9E3779B97F4A7C15
 PLACE_BITS = 28
 BUCKET_BYTES = 1 << 20
 SLICE_BYTES = 4 << 20
+NAMES_KEPT = 1_000_000
 NO_ID = -(1 << 63)
 
 
@@ -119,9 +120,10 @@ def anchor_counts(length: int, gram: int):
 
 
 def segment_rows(length: int, gram: int, table):
-    """Segments whose anchor may occur twice: where they are and their bytes."""
+    """Segments whose anchor may occur twice: where they are and, if a task hasn't given them yet, their bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        given: set[int] = set()
         for batch in batches:
             for part, texts in slices(batch, "text"):
                 found = anchored(texts, length, gram)
@@ -129,10 +131,17 @@ def segment_rows(length: int, gram: int, table):
                 h, who, place, first, last = (x[keep] for x in found)
                 bodies = [texts[w][a : b + length] for w, a, b in zip(who.tolist(), first.tolist(), last.tolist(), strict=True)]
                 lead = place - first
-                seg = np.array([xxhash.xxh3_64_intdigest(x) for x in bodies], np.uint64).view(np.int64)
+                names = [xxhash.xxh3_64_intdigest(x) for x in bodies]
+                seg = np.array(names, np.uint64).view(np.int64)
+                fresh = []
+                for x, body in zip(names, bodies, strict=True):
+                    fresh.append(None if x in given else body)
+                    given.add(x)
+                if len(given) > NAMES_KEPT:
+                    given.clear()
                 owner = pa.array(who)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(h), pa.array(seg), part.column("key").take(owner), part.column("twin").take(owner), pa.array(place), pa.array(lead.astype(np.int32)), pa.array((last - first + length).astype(np.int32)), pa.array(bodies, pa.binary())],
+                    [pa.array(h), pa.array(seg), part.column("key").take(owner), part.column("twin").take(owner), pa.array(place), pa.array(lead.astype(np.int32)), pa.array((last - first + length).astype(np.int32)), pa.array(fresh, pa.binary())],
                     names=["anchor", "seg", "key", "twin", "place", "lead", "size", "body"],
                 )
 
@@ -318,8 +327,10 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     here = F.struct("key", "twin", "place")
     first = stored(segments.groupBy("anchor", "seg").agg(F.min(here).alias("origin")), "suffix-origins")
     shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-shared")
-    single = segments.join(first, ["anchor", "seg"]).filter(here == F.col("origin")).select("anchor", "seg", "key", "twin", "place", "body")
-    dealt = single.join(shared, "anchor", "left_semi").repartition(partitions(spark), "anchor").sortWithinPartitions("anchor")
+    needed = stored(first.join(shared, "anchor", "left_semi").select("anchor", "seg", "origin.*"), "suffix-needed")
+    release(spark)
+    bodies = segments.filter("body is not null").select("anchor", "seg", "body").join(needed, ["anchor", "seg"]).select("anchor", "seg", "key", "twin", "place", "body")
+    dealt = bodies.repartition(partitions(spark), "anchor").sortWithinPartitions("anchor")
     repeats = stored(dealt.mapInArrow(bucket_rows(length, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0), "suffix-repeats")
     release(spark)
 
