@@ -22,7 +22,7 @@ from collections.abc import Mapping
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chroma_rounds.llm.common import ranked
+from chroma_rounds.llm.common import fresh_name, partitions, ranked, stored
 
 BLOCK_DOCS = 16
 FRAME = 2_048
@@ -137,3 +137,16 @@ def mixed(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *,
     )
     gaps = F.aggregate(F.filter(F.array(*[F.struct(F.lit(int(s)).cast("long").alias("at"), F.lit(int(m)).cast("long").alias("less")) for s, m in short]), lambda g: g["at"] < F.col("slot")), F.lit(0).cast("long"), lambda a, g: a + g["less"]) if short else F.lit(0)
     return timed.select("doc_id", "source", "block", "phase", "release", "deadline", "slot", (F.col("slot") * block_docs + F.col("_r") % block_docs - gaps).alias("position"))
+
+
+def in_mixed_order(docs: DataFrame, weights: Mapping[str | None, float] | None = None, **options) -> DataFrame:
+    """All rows and columns of ``docs``, range-partitioned and sorted by mixed position, so that files written from it follow the schedule.
+
+    Rows that share ``doc_id`` and source are placed by the smallest of their positions.
+    """
+    spark = docs.sparkSession
+    d, s, p = (fresh_name(docs, x) for x in ("_mixed_doc", "_mixed_source", "_position"))
+    placed = mixed(docs, weights, **options).groupBy(F.col("doc_id").alias(d), F.col("source").alias(s)).agg(F.min("position").alias(p))
+    placed = stored(placed, "mix-positions")
+    joined = docs.join(placed, docs["doc_id"].cast("long").eqNullSafe(placed[d]) & docs["source"].cast("string").eqNullSafe(placed[s]))
+    return joined.repartitionByRange(partitions(spark), p).sortWithinPartitions(p).select(*docs.columns)
