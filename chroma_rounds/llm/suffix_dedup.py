@@ -22,6 +22,7 @@ Nulls: a null text is empty; a null ``doc_id`` comes before all. Rows that share
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -261,7 +262,16 @@ def merged(starts: np.ndarray, length: int) -> list[int]:
     return ((first << 32) | end).tolist()
 
 
-def bucket_rows(length: int, bucket_bytes: int):
+def sharing(bodies: list[bytes], leads: list[int], length: int, gram: int) -> list[bool]:
+    """Which segments may share a string with another: a string reaches half of what it has beside its anchor to the left of it, or to the right, so that much must be equal."""
+    half = (length - gram) // 2
+    left = [b[p - half : p + gram] if p >= half else None for b, p in zip(bodies, leads, strict=True)]
+    right = [b[p : p + gram + half] if p + gram + half <= len(b) else None for b, p in zip(bodies, leads, strict=True)]
+    times_left, times_right = Counter(left), Counter(right)
+    return [a is not None and times_left[a] > 1 or b is not None and times_right[b] > 1 for a, b in zip(left, right, strict=True)]
+
+
+def bucket_rows(length: int, gram: int, bucket_bytes: int):
     """Segments come sorted by anchor; whole anchors are gathered to buckets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -271,10 +281,11 @@ def bucket_rows(length: int, bucket_bytes: int):
         def flush() -> pa.RecordBatch:
             nonlocal held, size
             rows = list({(r[0], r[1]): r for r in held}.values())
+            rows = [r for r, ok in zip(rows, sharing([r[5] for r in rows], [r[6] for r in rows], length, gram), strict=True) if ok]
             order = sorted(range(len(rows)), key=lambda i: rows[i][2:5])
             ages = np.empty(len(rows), np.int64)
             ages[order] = np.arange(len(rows))
-            found = repeated_starts([r[5] for r in rows], ages, length)
+            found = repeated_starts([r[5] for r in rows], ages, length) if rows else []
             held, size = [], 0
             return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([merged(s, length) for s in found], pa.list_(pa.int64()))], names=["anchor", "seg", "ranges"])
 
@@ -329,9 +340,9 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-shared")
     needed = stored(first.join(shared, "anchor", "left_semi").select("anchor", "seg", "origin.*"), "suffix-needed")
     release(spark)
-    bodies = segments.filter("body is not null").select("anchor", "seg", "body").join(needed, ["anchor", "seg"]).select("anchor", "seg", "key", "twin", "place", "body")
+    bodies = segments.filter("body is not null").select("anchor", "seg", "body", "lead").join(needed, ["anchor", "seg"]).select("anchor", "seg", "key", "twin", "place", "body", "lead")
     dealt = bodies.repartition(partitions(spark), "anchor").sortWithinPartitions("anchor")
-    repeats = stored(dealt.mapInArrow(bucket_rows(length, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0), "suffix-repeats")
+    repeats = stored(dealt.mapInArrow(bucket_rows(length, gram, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0), "suffix-repeats")
     release(spark)
 
     origins = stored(first.join(repeats, ["anchor", "seg"], "left"), "suffix-ranges")
