@@ -30,7 +30,7 @@ from chroma_rounds.llm.common import partitions, stored
 END_ID = 1
 BLOCK_IDS = 16_384
 SEGMENT_IDS = 524_288
-WORDS_KEPT = 300_000
+WORDS_KEPT = 500_000
 #: Beyond these, lower case may depend on more than the letter.
 BEYOND_LATIN = re.compile("[^\\x00-\u012f\u0131-\u017f]")
 WIDTH = 32
@@ -86,8 +86,8 @@ class WordIds(dict):
     """Ids of texts by way of their pieces between ASCII blanks, each piece encoded once.
 
     Right for tokenizers that drop white space and let no token span it; a piece's ids
-    then don't depend on its neighbours. Beyond ``kept`` pieces, those met once go, and
-    then all; the worker process keeps the rest for its next tasks.
+    then don't depend on its neighbours. Beyond ``kept`` pieces, the rarer half goes; the
+    worker process keeps the rest for its next tasks.
     """
 
     @classmethod
@@ -136,9 +136,10 @@ class WordIds(dict):
         return out
 
     def shrink(self) -> None:
-        """Keeps the end id and the pieces met more than once, if they are half of all at most."""
-        stay = [(w, k) for w, k in self.items() if self.used[k] > 1]
-        stay = stay if 2 * len(stay) < self.kept else []
+        """Keeps the end id and the pieces met most often, half of ``kept`` at most."""
+        half = self.kept // 2
+        least = max(2, int(np.partition(self.used, -half)[-half])) if len(self.used) > half else 2
+        stay = [(w, k) for w, k in self.items() if self.used[k] > least]
         old = np.array([0, *(k for _, k in stay)], np.int64)
         first, count = self.first[old], self.count[old]
         ends = np.cumsum(count)
