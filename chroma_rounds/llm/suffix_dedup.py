@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chroma_rounds.llm.common import bit_table, in_bits, partitions, release, stored
+from chroma_rounds.llm.common import bit_table, discard, in_bits, partitions, release, stored
 
 LENGTH = 100
 GRAM = 20
@@ -333,6 +333,7 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     twice = stored(counts.groupBy("anchor").agg(F.sum("n").alias("n")).filter("n > 1").select("anchor"), "suffix-anchors")
     release(spark)
     table = spark.sparkContext.broadcast(bit_table(twice))
+    discard(twice)
     found = rows.select("key", "twin", "text").mapInArrow(segment_rows(length, gram, table), "anchor bigint, seg bigint, key bigint, twin bigint, place bigint, lead int, size int, body binary")
     segments = stored(found, "suffix-segments")
     here = F.struct("key", "twin", "place")
@@ -345,12 +346,14 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     repeats = stored(dealt.mapInArrow(bucket_rows(length, gram, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0), "suffix-repeats")
     release(spark)
 
+    discard(needed, shared)
     origins = stored(first.join(repeats, ["anchor", "seg"], "left"), "suffix-ranges")
     begin = F.col("place") - F.col("lead")
     all_of = F.array(F.shiftleft(begin, 32) + begin + F.col("size"))
     moved = F.transform("ranges", lambda r: r + F.shiftleft(begin, 32) + begin)
     hits = segments.drop("body").join(origins, ["anchor", "seg"]).select("key", "twin", F.when(here == F.col("origin"), moved).otherwise(all_of).alias("ranges")).filter("ranges is not null")
     gone = stored(hits.groupBy("key", "twin").agg(F.flatten(F.collect_set("ranges")).alias("ranges")), "suffix-gone")
+    discard(segments, repeats, first, origins)
     release(spark)
     joined = rows.join(gone, ["key", "twin"], "left").select("doc_id", "text", "ranges")
     return joined.mapInArrow(cut, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, kept binary")
