@@ -135,8 +135,8 @@ def shingle_counter(windows: Windows):
     return run
 
 
-def overlay(windows: Windows, index: dict):
-    """Adds to each row the word intervals that windows cover and the items they come from."""
+def overlay(windows: Windows, index: dict, last: bool):
+    """Adds to each row the word intervals that windows cover and the items they come from; the ``last`` pass gives their digests instead."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = {k: slot_table(list(v)) for k, v in index.items()}
@@ -161,37 +161,37 @@ def overlay(windows: Windows, index: dict):
                     items.append(sorted({windows.items[i] for _, _, w in hits for i in windows.owners[w]}))
                 n_words += n.tolist()
             old_spans, old_items = batch.column("spans").to_pylist(), batch.column("items").to_pylist()
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("text"), pa.array(n_words, pa.int64()), pa.array([a + b for a, b in zip(old_spans, spans, strict=True)], pa.list_(pa.int64())), pa.array([a + b for a, b in zip(old_items, items, strict=True)], pa.list_(pa.int64()))],
-                names=["doc_id", "text", "n_words", "spans", "items"],
-            )
+            spans, items = ([a + b for a, b in zip(x, y, strict=True)] for x, y in ((old_spans, spans), (old_items, items)))
+            if last:
+                yield digest(batch.column("doc_id"), n_words, spans, items)
+            else:
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text"), pa.array(n_words, pa.int64()), pa.array(spans, pa.list_(pa.int64())), pa.array(items, pa.list_(pa.int64()))], names=["doc_id", "text", "n_words", "spans", "items"])
 
     return run
 
 
-def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        hit, n_items, sha = [], [], []
-        for spans, items in zip(batch.column("spans").to_pylist(), batch.column("items").to_pylist(), strict=True):
-            total, end = 0, 0
-            for x in sorted(spans):
-                b, e = x >> 32, x & 0xFFFFFFFF
-                total += max(0, e - max(b, end))
-                end = max(end, e)
-            keys = sorted({str(i) for i in items})
-            hit.append(total)
-            n_items.append(len(keys))
-            sha.append(hashlib.sha256(",".join(keys).encode()).hexdigest())
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_words"), pa.array(hit, pa.int64()), pa.array(n_items, pa.int64()), pa.array(sha, pa.string())], names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256"])
-
-
-def item_blocks(benchmark: DataFrame, block_bytes: int) -> list[list[tuple]]:
-    """The items in blocks of limited size, read one block at a time; a single block where all fit."""
+def digest(doc_id: pa.Array, n_words: list, all_spans: list, all_items: list) -> pa.RecordBatch:
+    hit, n_items, sha = [], [], []
+    for spans, items in zip(all_spans, all_items, strict=True):
+        total, end = 0, 0
+        for x in sorted(spans):
+            b, e = x >> 32, x & 0xFFFFFFFF
+            total += max(0, e - max(b, end))
+            end = max(end, e)
+        keys = sorted({str(i) for i in items})
+        hit.append(total)
+        n_items.append(len(keys))
+        sha.append(hashlib.sha256(",".join(keys).encode()).hexdigest())
+    return pa.RecordBatch.from_arrays([doc_id, pa.array(n_words, pa.int64()), pa.array(hit, pa.int64()), pa.array(n_items, pa.int64()), pa.array(sha, pa.string())], names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256"])
+
+
+def item_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[tuple[bool, list[tuple]]]:
+    """The items in blocks of limited size, read one block at a time, each with whether it is the last."""
     rows = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce("text", F.lit("")).alias("text"))
     size = rows.agg(F.sum(F.octet_length("text") + 64).alias("s")).head()["s"] or 0
     n = max(1, -(-size // block_bytes))
     for b in range(n):
-        yield [(r["item_id"], r["text"]) for r in (rows if n == 1 else rows.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == b)).collect()]
+        yield b == n - 1, [(r["item_id"], r["text"]) for r in (rows if n == 1 else rows.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == b)).collect()]
 
 
 def benchmark_overlaps(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shingle: int = SHINGLE, block_bytes: int = BLOCK_BYTES) -> DataFrame:
@@ -202,16 +202,16 @@ def benchmark_overlaps(docs: DataFrame, benchmark: DataFrame, *, window: int = W
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.lit(0).cast("long").alias("n_words"), F.array().cast("array<bigint>").alias("spans"), F.array().cast("array<bigint>").alias("items"))
     schema = "doc_id bigint, text string, n_words bigint, spans array<bigint>, items array<bigint>"
-    many = 0
-    for block in item_blocks(benchmark, block_bytes):
-        rows = stored(rows, "decontamination") if many else rows
+    final = "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string"
+    for last, block in item_blocks(benchmark, block_bytes):
         windows = Windows(block, window, shingle)
         counts: dict[int, dict[int, int]] = {}
         for r in docs.select(F.col("text").cast("string")).mapInArrow(shingle_counter(windows), "k int, h bigint, n bigint").groupBy("k", "h").agg(F.sum("n").alias("n")).collect():
             counts.setdefault(r["k"], {})[r["h"] & 0xFFFFFFFFFFFFFFFF] = r["n"]
-        rows = rows.mapInArrow(overlay(windows, windows.index(counts)), schema)
-        many += 1
-    out = rows.mapInArrow(digest, "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string")
+        rows = rows.mapInArrow(overlay(windows, windows.index(counts), last), final if last else schema)
+        # Each pass is stored before the next, so a task never runs two of them at once.
+        rows = rows if last else stored(rows, "decontamination")
+    out = rows
     return out.withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
 
 
