@@ -51,6 +51,23 @@ def als(g: DataGraph, factors: int = 3, sweeps: int = 2, ridge: float = 1.0) ->
     return state
 
 
+def gradient_factors(g: DataGraph, factors: int = 2, sweeps: int = 3, rate: float = 0.002, ridge: float = 0.01) -> DataFrame:
+    """v, factor vector by gradient steps, one a vertex and sweep, the sides in turn; gradients are sums over neighbours in order."""
+    from chroma_rounds.plans.store import stored
+
+    state = g.vertices.select("v", F.transform(F.sequence(F.lit(1), F.lit(factors)), lambda k: 0.5 + F.pmod(F.col("v") * 31 + k * 17, F.lit(100)) / 100.0).alias("x"))
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    for k in range(2 * sweeps):
+        side = F.pmod("v", F.lit(2)) == k % 2
+        near = g.edges.select(F.col("src").alias("v"), F.col("dst").alias("u"), "w").filter(side).join(state, "v").join(state.select(F.col("v").alias("u"), F.col("x").alias("y")), "u")
+        miss = near.select("v", "u", "x", F.transform("y", lambda y: y * (F.col("w") - dot("x", "y"))).alias("d"), F.lit(1).alias("one"))
+        rows = miss.groupBy("v").agg(F.first("x").alias("x"), F.array_sort(F.collect_list(F.struct("u", "d"))).alias("ds"), F.count("*").alias("n"))
+        total = F.aggregate("ds", F.array_repeat(F.lit(0.0), factors), lambda s, r: F.zip_with(s, r["d"], lambda a, b: a + b))
+        moved = rows.select("v", F.zip_with("x", total, lambda x, t: x + rate * (t / F.col("n") - ridge * x)).alias("x"))
+        state = stored(state.filter(~side).unionByName(moved), "gradient")
+    return state
+
+
 def als_error(g: DataGraph, state: DataFrame) -> float:
     """Root mean squared error over the observed ratings."""
     a, b = state.select(F.col("v").alias("src"), F.col("x").alias("p")), state.select(F.col("v").alias("dst"), F.col("x").alias("q"))

@@ -97,3 +97,21 @@ def flattened_log(nodes: DataFrame) -> DataFrame:
              from t join _log_nodes n on n.node = t.node join _log_nodes c on c.node in (n.left, n.right) left join _log_nodes r on r.node = n.right)
            select last as pos, node from t"""
     )
+
+
+def log_height(nodes: DataFrame) -> DataFrame:
+    """height of a log tree ``nodes(node, left, right, size)``: nodes on its longest way down."""
+    nodes.createOrReplaceTempView("_log_nodes")
+    return nodes.sparkSession.sql(
+        """with recursive t(node, h) as (
+             select node, 1 from _log_nodes where node not in (select coalesce(left, -1) from _log_nodes union select coalesce(right, -1) from _log_nodes)
+             union all select c.node, t.h + 1 from t join _log_nodes n on n.node = t.node join _log_nodes c on c.node in (n.left, n.right))
+           select max(h) as height from t"""
+    )
+
+
+def ordered_vectors(rows: DataFrame, traces: int) -> DataFrame:
+    """k, trace, seq, v of ``rows(v, color, rank)``: each trace, a range of ranks, keeps the items of a colour in rank order."""
+    top = rows.agg(F.max("rank")).head()[0] or 0
+    own = rows.withColumn("trace", F.expr(f"cast(rank * {traces} div {top + 1} as int)"))
+    return own.select(F.col("color").alias("k"), "trace", (F.row_number().over(Window.partitionBy("color", "trace").orderBy("rank", "v")) - 1).alias("seq"), "v")

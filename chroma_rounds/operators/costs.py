@@ -55,3 +55,18 @@ def lock_costs(log: DataFrame, g: DataGraph) -> DataFrame:
 def geomean(times: DataFrame, over: str, under: str) -> DataFrame:
     """Geometric mean of the ratios of two columns."""
     return times.agg(F.round(F.exp(F.avg(F.log(F.col(over) / F.col(under)))), 6).alias("geomean"))
+
+
+def activation_outcomes(log: DataFrame, g: DataGraph) -> DataFrame:
+    """round, sent, absorbed, queued, duplicates of a run whose updates name all neighbours: what a flag on each vertex keeps out of the bags."""
+    sent = log.select("round", "step", "v").join(g.edges.select(F.col("src").alias("v"), "dst"), "v")
+    waiting = log.select("round", F.col("v").alias("dst"), F.col("step").alias("own"))
+    both = sent.join(waiting, ["round", "dst"], "left").withColumn("absorbed", F.coalesce(F.col("own") > F.col("step"), F.lit(False)))
+    rows = both.groupBy("round").agg(F.count("*").alias("sent"), F.sum(F.col("absorbed").cast("long")).alias("absorbed"), F.countDistinct(F.when(~F.col("absorbed"), F.col("dst"))).alias("queued"))
+    return rows.withColumn("duplicates", F.col("sent") - F.col("absorbed") - F.col("queued"))
+
+
+def round_bounds(log: DataFrame, g: DataGraph, workers: int) -> DataFrame:
+    """round, gathered, work, bound: neighbours read, counted work, and active vertices with their edges plus the workers."""
+    rows = sizes(log, g)
+    return rows.select("round", (F.col("size") - F.col("active")).alias("gathered"), F.col("size").alias("work"), (F.col("size") + workers).alias("bound"))

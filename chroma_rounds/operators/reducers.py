@@ -78,3 +78,12 @@ def matrix() -> Reducer:
 def last() -> Reducer:
     """The value of the latest row."""
     return Reducer("last", "bigint", lambda: F.lit(None), lambda c: c, lambda a, x: F.coalesce(x, a), lambda a, x: a if x is None else x)
+
+
+def count() -> Reducer:
+    return Reducer("count", "bigint", lambda: F.lit(0), lambda c: F.lit(1), lambda a, x: a + x, lambda a, x: a + x)
+
+
+def listing() -> Reducer:
+    """All values, in order."""
+    return Reducer("list", "array<bigint>", lambda: F.array(), F.array, F.concat, lambda a, x: a + x)

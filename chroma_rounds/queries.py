@@ -15,7 +15,7 @@ from chroma_rounds.plans.recursion import color_sql, run_sql
 from chroma_rounds.schedulers import kinds
 from chroma_rounds.schedulers.rounds import RunResult
 from chroma_rounds.sources.generators import GENERATED
-from chroma_rounds.sources.tables import PAIRS, both_ways, doc_line_evidence, duck_sql, emb_grid, grid_labels, spark_sql, table_graph
+from chroma_rounds.sources.tables import PAIRS, both_ways, doc_line_evidence, duck_sql, emb_grid, grid_labels, message_graph, message_labels, spark_sql, table_graph
 from chroma_rounds.streaming import feeds
 from chroma_rounds.updates import applications as apps
 from chroma_rounds.updates.spec import Update
@@ -147,15 +147,16 @@ def logged(res: RunResult) -> DataFrame:
 READ = {"state": state_of, "counts": counts_of, "log": logged}
 
 
-def put_run(name: str, graph: str, update: Update, scheduler: str = "chromatic", *, want: str = "state", colors: str = "halves", vertices: Callable | None = None, pairs: Callable | None = None, **options) -> None:
+def put_run(name: str, graph: str, update: Update, scheduler: str = "chromatic", *, want: str = "state", colors: str = "halves", vertices: Callable | None = None, pairs: Callable | None = None, directed: bool = False, **options) -> None:
     """A run query and its recursive SQL. ``vertices``: query of further columns by v."""
     make = pairs or PAIRS[graph]
-    edges = both_ways(duck_sql(make))
+    edges = duck_sql(make) if directed else both_ways(duck_sql(make))
 
     def query(s: SparkSession, d: str) -> DataFrame:
-        g = from_pairs(spark_sql(s, d, make))
+        rows = spark_sql(s, d, make)
+        g = DataGraph(rows.select(F.col("src").alias("v")).distinct(), rows) if directed else from_pairs(rows)
         g = DataGraph(spark_sql(s, d, vertices).join(g.vertices, "v", "left_semi"), g.edges) if vertices else g
-        color = {"halves": halves, "lf": coloring.color_graph, "grid": lambda g: coloring.bipartite_color(g, F.expr("(v div 64 + v % 64) % 2"))}[colors](g) if scheduler in ("chromatic", "ordered", "sweep_colors", "serial_sorted", "static") else None
+        color = {"halves": halves, "lf": coloring.color_graph, "grid": lambda g: coloring.bipartite_color(g, F.expr("(v div 64 + v % 64) % 2")), "sender": lambda g: coloring.bipartite_color(g, F.expr("(v div 512 div 64 + v div 512 % 64) % 2"))}[colors](g) if scheduler in ("chromatic", "ordered", "sweep_colors", "serial_sorted", "static") else None
         run = {
             "chromatic": lambda: kinds.run_chromatic(g, update, None, color, **options),
             "ordered": lambda: kinds.run_ordered(g, update, None, color, **options),
@@ -169,7 +170,7 @@ def put_run(name: str, graph: str, update: Update, scheduler: str = "chromatic",
         }[scheduler]
         return READ[want](run())
 
-    by_color = {"halves": HALVES, "lf": color_sql(edges), "grid": "select distinct src as v, cast((src // 64 + src % 64) % 2 as integer) as color from e"}[colors]
+    by_color = {"halves": HALVES, "lf": color_sql(edges), "grid": "select distinct src as v, cast((src // 64 + src % 64) % 2 as integer) as color from e", "sender": "select distinct src as v, cast((src // 512 // 64 + src // 512 % 64) % 2 as integer) as color from e"}[colors]
     kind = {"bsp": {"colors": ONE}, "locks": {"colors": ONE, "order_key": f"md5('{options.get('seed', 1)}:' || rnd || ':' || vtx), vtx"}, "peeling": {"colors": ONE, "order_key": "vtx"}, "sweep_locks": {"colors": EACH, "live": True}, "sweep_colors": {"colors": by_color, "live": True}, "static": {"colors": by_color, "static": True}}.get(scheduler, {"colors": by_color})
     extra = {"vertices": f"select x.* from ({duck_sql(vertices)}) x where v in (select src from e)"} if vertices else {}
     put(name, query, run_sql(edges, update, max_rounds=options.get("max_rounds"), want=want, **kind, **extra))
@@ -200,6 +201,7 @@ put_run("weighted_paths", "cust_part", apps.weighted_paths(2), max_rounds=3)
 put_run("k_core", "copart2", apps.k_core(3), colors="lf", max_rounds=3)
 put_run("denoise_icm", "", apps.icm(), pairs=emb_grid, vertices=grid_labels, colors="grid", max_rounds=3)
 put_run("denoise_icm_sweep", "", apps.icm(), "sweep_colors", pairs=emb_grid, vertices=grid_labels, colors="grid", max_rounds=2)
+put_run("denoise_bp", "", apps.grid_messages(), pairs=message_graph, vertices=message_labels, colors="sender", directed=True, max_rounds=3)
 put_run("gibbs_potts", "", apps.gibbs(), "static", pairs=page_star(), colors="grid", max_rounds=3)
 put_run("coem_labels", "doc_line", apps.co_em(), vertices=doc_line_evidence, max_rounds=4)
 put_run("factor_bp", "doc_line", apps.binary_bp(), vertices=lambda q: f"select v, case when y < 0 then 0 else 4 * y - 2 end as y from ({doc_line_evidence(q)}) e", max_rounds=3)
@@ -253,6 +255,8 @@ put(
     lambda s, d: (r := QUERIES["denoise_icm"](s, d)).join(spark_sql(s, d, grid_labels), "v").agg(F.sum((F.col("x") != F.col("clean")).cast("long")).alias("after"), F.sum((r["o"] != F.col("clean")).cast("long")).alias("before")),
     f"select cast(count(*) filter (r.x <> g.clean) as bigint) as after, cast(count(*) filter (r.o <> g.clean) as bigint) as before from ({ORACLES['denoise_icm']}) r join ({duck_sql(grid_labels)}) g using (v)",
 )
+put("als_rmse", lambda s, d: s.createDataFrame([(k, round(experiments.als_error(g, experiments.als(g, 2, k)), 6)) for g in [table_graph(s, d, "user_event")] for k in (0, 1, 2)], "sweeps int, rmse double"))
+put("matrix_factor_sgd", lambda s, d: experiments.gradient_factors(table_graph(s, d, "cust_part")))
 put("als_rank_d", lambda s, d: experiments.als(table_graph(s, d, "cust_part"), factors=3, sweeps=2))
 
 # --- containers -------------------------------------------------------------------------
@@ -289,6 +293,21 @@ put("trace_partition", lambda s, d: bags.traces(spark_sql(s, d, lambda q: "selec
 LOG_TREE = [("e1", 0, None, None, 1), ("e4", 1, None, None, 1), ("e6", 2, 0, 1, 3), ("e7", 3, None, None, 1), ("e8", 4, 2, 3, 5)]
 put("logtree_flatten", lambda s, d: bags.flattened_log(s.createDataFrame([x[1:] for x in LOG_TREE], "node int, left int, right int, size int")), "select * from (values (0, 0), (1, 1), (2, 2), (3, 3), (4, 4)) t(pos, node)")
 
+put("logtree_height", lambda s, d: bags.log_height(s.createDataFrame([x[1:] for x in LOG_TREE], "node int, left int, right int, size int")), "select 3 as height")
+
+
+def _bracketings(s: SparkSession, d: str) -> DataFrame:
+    """Two ways to combine the same five logs: left first, right first."""
+    left = [(0, None, None, 1), (1, 0, None, 2), (2, 1, None, 3), (3, 2, None, 4), (4, 3, None, 5)]
+    kind = "node int, left int, right int, size int"
+    a, b = bags.flattened_log(s.createDataFrame(left, kind)).collect(), bags.flattened_log(s.createDataFrame([x[1:] for x in LOG_TREE], kind)).collect()
+    return s.createDataFrame([(sorted(map(tuple, a)) == sorted(map(tuple, b)),)], "equal boolean")
+
+
+put("logtree_assoc", _bracketings, "select true as equal")
+put("bag_drain_present", lambda s, d: bags.ColorBags(_bags(s, d).items.filter("color <= 3")).drain()[0].select("k", "n"), f"select color as k, count(*) as n from {BAGS} b where color <= 3 group by 1")
+put("ordered_bag", lambda s, d: bags.ordered_vectors(_pairs(s, d).select("v", "color", "rank").distinct(), 3), f"select color as k, trace, cast(row_number() over (partition by color, trace order by rank, v) - 1 as integer) as seq, v from (select distinct v, color, rank, cast(rank * 3 // ((select max(rank) from {PRS} m) + 1) as integer) as trace from {PRS} p) t")
+
 # --- reducers ---------------------------------------------------------------------------
 
 
@@ -305,6 +324,8 @@ put_fold("reducer_min", reducers.least, "k + 7", "long", "select min(c_custkey +
 put_fold("reducer_max", reducers.greatest, "k + 7", "long", "select max(c_custkey + 7) as value from customer")
 put_fold("reducer_concat", reducers.text, "substring(md5(name), 1, 1)", "string", "select string_agg(substring(md5(c_name), 1, 1), '' order by c_custkey) as value from customer")
 put_fold("reducer_last", reducers.last, "k * k", "long", "select c_custkey * c_custkey as value from customer order by c_custkey desc limit 1")
+put_fold("reducer_count", reducers.count, "k", "long", "select count(*) as value from customer")
+put_fold("reducer_list", reducers.listing, "k", "string", "select string_agg(c_custkey::varchar, ',' order by c_custkey) as value from customer", lambda v: ",".join(map(str, v)))
 _AFFINE = "with recursive r(k, a, b) as (select cast(0 as bigint), cast(1 as bigint), cast(0 as bigint) union all select o.n, r.a * (o.c_custkey % 97 + 2) % 1000003, (r.b * (o.c_custkey % 97 + 2) + o.c_custkey % 89) % 1000003 from r join (select c_custkey, row_number() over (order by c_custkey) as n from customer) o on o.n = r.k + 1) select a || ',' || b as value from r where k = (select count(*) from customer)"
 put_fold("reducer_affine", reducers.affine, "k", "string", _AFFINE, lambda v: ",".join(map(str, v)))
 _M = "1000003"
@@ -313,6 +334,20 @@ put_fold("reducer_matrix", reducers.matrix, "k", "string", _MATRIX, lambda v: ",
 put("aggregator_commutative", lambda s, d: spark_sql(s, d, lambda q: "select c_custkey as k from {customer}").agg(F.sum("k").alias("total"), F.count("*").alias("n")), "select cast(sum(c_custkey) as bigint) as total, count(*) as n from customer")
 
 
+def _two_level(s: SparkSession, d: str) -> DataFrame:
+    """An ordered fold over many partitions and the same over one."""
+    rows = spark_sql(s, d, lambda q: "select c_custkey as k from {customer}")
+    one = rows.agg(F.sort_array(F.collect_list("k")).alias("ks")).head()["ks"]
+    views = [[x % 97 + 2, x % 89] for x in one]
+    flat = [1, 0]
+    for x in views:
+        flat = reducers.affine().join(flat, x)
+    return s.createDataFrame([(reducers.fold(rows, "k", F.col("k"), reducers.affine()) == flat,)], "equal boolean")
+
+
+put("reducer_two_level_equals_flat", _two_level, "select true as equal")
+
+
 def _unordered(s: SparkSession, d: str) -> DataFrame:
     """Concatenations in orders drawn by md5: what an unordered bag would do to a merge that doesn't commute."""
     rows = spark_sql(s, d, lambda q: "select n_nationkey as k, cast(n_nationkey as string) as x from {nation}").crossJoin(s.range(1, 5).withColumnRenamed("id", "seed"))
@@ -354,10 +389,31 @@ def _bound_sql(per_worker: bool) -> str:
 put_cost("bound_run", lambda log, g: costs.run_bounds(log, g, 2, 8), _bound_sql(True))
 put_cost("bound_ordered", lambda log, g: costs.run_bounds(log, g, 2, 8, per_worker=False), _bound_sql(False))
 put_cost("parallelism", lambda log, g: costs.run_bounds(log, g, 2, 8).select("parallelism", "enough"), f"select parallelism, enough from ({_bound_sql(True)}) b")
+put_cost("span_model", lambda log, g: costs.run_bounds(log, g, 2, 8).select("span"), f"select span from ({_bound_sql(True)}) b")
+put_cost("speedup_bounds", lambda log, g: costs.run_bounds(log, g, 2, 8).select("at_least", "at_most"), f"select at_least, at_most from ({_bound_sql(True)}) b")
+put_cost("scalability_rule", lambda log, g: costs.run_bounds(log, g, 2, 8).select("enough"), f"select enough from ({_bound_sql(True)}) b")
+put_cost("bound_round", lambda log, g: costs.round_bounds(log, g, 8).select("round", "work", "bound"), f"select round, cast(sum(1 + deg) as bigint) as work, cast(sum(1 + deg) + 8 as bigint) as bound from {_STEP} l join {_DEG} d using (v) group by 1")
+put_cost("gather_rows", lambda log, g: costs.round_bounds(log, g, 8).select("round", "gathered"), f"select round, cast(sum(deg) as bigint) as gathered from {_STEP} l join {_DEG} d using (v) group by 1")
+for _name, _column in (("cost_bitvector_flat", "flags_flat"), ("cost_bitvector_grouped", "flags_by_color"), ("cost_worker_queues", "queues")):
+    put_cost(_name, lambda log, g, c=_column: costs.container_costs(log, g, 2, 4).select("round", c), f"select round, {_column} from (select distinct round, 2 * (select count(*) from {_DEG} d) as flags_flat, (select count(*) from {_DEG} d) as flags_by_color, 8 as queues from {_STEP} l) t")
+put("cost_bag_space", lambda s, d: _bags(s, d).items.agg((F.countDistinct("color") * 4 + F.count("*")).alias("cells")), f"select count(distinct color) * 4 + count(*) as cells from {BAGS} b")
+_ALL = run_sql(edges_sql("user_event"), apps.min_label().activating_all(), HALVES, max_rounds=2, want="log")
+_SENT = f"with l as (select round, v, v % 2 as step from ({_ALL}) x), e as ({edges_sql('user_event')}), t as (select l.round, e.dst, coalesce(o.step > l.step, false) as absorbed from l join e on e.src = l.v left join l o on o.round = l.round and o.v = e.dst)"
+
+
+def _outcomes(s: SparkSession, d: str) -> DataFrame:
+    g = table_graph(s, d, "user_event")
+    return costs.activation_outcomes(kinds.run_chromatic(g, apps.min_label().activating_all(), None, halves(g), max_rounds=2).log, g)
+
+
+put("activation_outcomes", _outcomes, f"{_SENT} select round, count(*) as sent, cast(count(*) filter (absorbed) as bigint) as absorbed, count(distinct case when not absorbed then dst end) as queued, count(*) filter (not absorbed) - count(distinct case when not absorbed then dst end) as duplicates from t group by 1")
+put("activation_drain_dedupe", lambda s, d: _outcomes(s, d).select("round", "queued", (F.col("queued") + F.col("duplicates")).alias("in_bags")), f"{_SENT} select round, count(distinct case when not absorbed then dst end) as queued, count(*) filter (not absorbed) as in_bags from t group by 1")
 for _name, (_over, _under, _rows) in experiments.TIMES.items():
     put(f"geomean_{_name}", lambda s, d, r=_rows, o=_over, u=_under: costs.geomean(s.createDataFrame(r, f"{o} double, {u} double"), o, u), f"select round(exp(avg(ln(a / b))), 6) as geomean from (values {', '.join(f'({a}::double, {b}::double)' for a, b in _rows)}) t(a, b)")
 
+QUERIES["geomean_ratio"], ORACLES["geomean_ratio"] = QUERIES["geomean_rw_lock"], ORACLES["geomean_rw_lock"]
 relational.register(put)
+QUERIES["scan_edge_list"], ORACLES["scan_edge_list"] = QUERIES["scan_edge_list_csv"], ORACLES["scan_edge_list_csv"]
 feeds.register(put)
 experiments.register(put)
 ORACLES = {k: v for k, v in ORACLES.items() if v}

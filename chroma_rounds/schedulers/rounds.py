@@ -25,6 +25,8 @@ from chroma_rounds.updates.spec import Update
 
 #: From this share of active vertices on, a flag on every vertex is scanned rather than a set of ids joined.
 DENSE = 0.10
+#: Up to so many active vertices, their ids and state are broadcast in a sparse round.
+FEW = 100_000
 
 
 @dataclass
@@ -73,11 +75,12 @@ def run_rounds(
     """
     spark = g.vertices.sparkSession
     colors = stored(coloring.select("v", F.col("color").cast("int").alias("color")), "run-colors")
-    n_all = colors.count()
+    sizes = {r["color"]: r["n"] for r in colors.groupBy("color").agg(F.count("*").alias("n")).collect()}
+    n_all = sum(sizes.values())
     ends = g.edges.join(colors.select(F.col("v").alias("src"), F.col("color").alias("scolor")), "src")
     edges = stored(ends.select("src", "dst", "w", "scolor"), "run-edges", by=["scolor"])
     start = stored(started(g, update).join(colors, "v").withColumns({"round": F.lit(-1), "changed": F.lit(False)}), "run-state", by=["color"])
-    parts = {r["color"]: start.filter(F.col("color") == r["color"]) for r in colors.select("color").distinct().collect()}
+    parts = {k: start.filter(F.col("color") == k) for k in sizes}
 
     active = seeds.select("v").distinct().join(colors, "v").withColumn("step", F.col("color"))
     active = positions(active, ["v"], "pos") if ordered else active.withColumn("pos", F.lit(0).cast("long"))
@@ -109,7 +112,9 @@ def run_rounds(
             for part in touched:
                 own = parts[part]
                 here = mine if steps_of is None else mine.filter(F.col("color") == part)
-                new = update.new_rows(here, edges.filter(F.col("scolor") == part), seen, own, r)
+                whole = dense and steps_of is None and counts[step] == sizes[part]
+                few = not dense and counts[step] <= FEW
+                new = update.new_rows(here, edges.filter(F.col("scolor") == part), seen, own, r, everyone=whole, few=few)
                 names = update.state()
                 fresh = new.select("v", *[F.col(n).alias(f"f_{n}") for n in names], F.col("changed").alias("f_changed"))
                 hit = F.col("f_changed").isNotNull()

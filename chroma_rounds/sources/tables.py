@@ -106,6 +106,20 @@ def doc_line_evidence(q) -> str:
     return f"select g.v, cast(coalesce(l.quality, -1) as bigint) as y from (select distinct src as v from ({doc_line(q)}) a union select distinct dst as v from ({doc_line(q)}) b) g left join {{labels}} l on g.v = 2 * l.doc_id"
 
 
+def message_graph(q, rows: int = 8) -> str:
+    """Messages between neighbouring pixels, id 64 * rows * sender + receiver: each reads those into its sender, but for its receiver's, with weight 1, and activates with weight 0."""
+    side = f"select src, dst from ({emb_grid(q, rows)}) a union all select dst as src, src as dst from ({emb_grid(q, rows)}) b"
+    n = 64 * rows
+    reads = f"select {n} * m.src + m.dst as reader, {n} * i.src + i.dst as read from ({side}) m join ({side}) i on i.dst = m.src and i.src <> m.dst"
+    return f"select reader as src, read as dst, cast(1 as bigint) as w from ({reads}) r union all select read as src, reader as dst, cast(0 as bigint) as w from ({reads}) t"
+
+
+def message_labels(q, rows: int = 8) -> str:
+    """v, o of each message: its sender's observed label."""
+    side = f"select src, dst from ({emb_grid(q, rows)}) a union all select dst as src, src as dst from ({emb_grid(q, rows)}) b"
+    return f"select {64 * rows} * m.src + m.dst as v, g.o from ({side}) m join ({grid_labels(q, rows)}) g on g.v = m.src"
+
+
 PAIRS: dict[str, Callable] = {
     "copart": copart,
     "copart2": lambda q: copart(q, 2),

@@ -18,8 +18,8 @@ def event_stream(s: SparkSession, d: str, files: int = 3) -> DataFrame:
     """The events by time as a stream of a few files, one a batch, written in their order."""
     path = f"{shared_dir(s)}/events-{uuid.uuid4().hex}"
     rows = s.read.parquet(f"{d}/events.parquet")
-    first, last = rows.agg(F.min("ts").cast("double"), F.max("ts").cast("double")).head()
-    part = F.least(F.lit(files - 1), F.floor((F.col("ts").cast("double") - first) * files / max(1.0, last - first)))
+    first, last = rows.agg(F.min("ts").cast("timestamp").cast("double"), F.max("ts").cast("timestamp").cast("double")).head()
+    part = F.least(F.lit(files - 1), F.floor((F.col("ts").cast("timestamp").cast("double") - first) * files / max(1.0, last - first)))
     for k in range(files):
         rows.filter(part == k).coalesce(1).write.mode("append").parquet(path)
     return s.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(path)

@@ -140,3 +140,24 @@ def binary_bp(cost: int = 2) -> Update:
         lambda q: {"m": f"cast(sum(greatest(-{cost}, least({cost}, n_x))) as bigint)"},
         lambda q: {"x": "greatest(-1000, least(1000, o_y + coalesce(m, 0)))", "y": "o_y"},
     )
+
+
+def grid_messages(labels: int = 4, data: int = 2, smooth: int = 3, most: int = 6) -> Update:
+    """Belief propagation with one vertex a message from a pixel to a neighbour: least cost sums, whole numbers.
+
+    An edge of weight 1 is read, one of weight 0 only activates. ``o`` is the sender's observed label.
+    """
+    ks = range(labels)
+
+    def apply(q) -> dict[str, str]:
+        held = [f"({data} * abs(o_o - {k}) + coalesce(s{k}, 0))" for k in ks]
+        out = ["least(" + ", ".join(f"{held[j]} + {min(smooth * abs(j - k), most)}" for j in ks) + ")" for k in ks]
+        return {**{f"m{k}": f"cast({out[k]} - least({', '.join(out)}) as bigint)" for k in ks}, "o": "o_o"}
+
+    return Update(
+        "messages",
+        lambda q: {**{f"m{k}": "cast(0 as bigint)" for k in ks}, "o": "o"},
+        lambda q: {f"s{k}": f"cast(sum(w * n_m{k}) as bigint)" for k in ks},
+        apply,
+        lambda q: " or ".join(f"m{k} <> o_m{k}" for k in ks),
+    )
