@@ -38,8 +38,8 @@ GRAM = 20
 STEP = 0x9E3779B97F4A7C15
 PLACE_BITS = 28
 BUCKET_BYTES = 1 << 20
-SLICE_BYTES = 4 << 20
-NAMES_KEPT = 1_000_000
+SLICE_BYTES = 1 << 20
+NAMES_KEPT = 300_000
 NO_ID = -(1 << 63)
 
 
@@ -328,7 +328,10 @@ def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM, bucket_bytes: int = BUCKET_BYTES) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and the ``kept`` bytes of each row of ``docs(doc_id, text)``."""
     spark = docs.sparkSession
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumns({"key": F.coalesce("doc_id", F.lit(NO_ID)), "twin": F.xxhash64("text")})
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("key", F.coalesce("doc_id", F.lit(NO_ID)))
+    # Text hashes tell rows of one id apart; where ids are unique, a constant in their place takes no room in shuffles.
+    unique = rows.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").isEmpty()
+    rows = rows.withColumn("twin", F.lit(0).cast("long") if unique else F.xxhash64("text"))
     counts = rows.select("text").mapInArrow(anchor_counts(length, gram), "anchor bigint, n bigint")
     twice = stored(counts.groupBy("anchor").agg(F.sum("n").alias("n")).filter("n > 1").select("anchor"), "suffix-anchors")
     release(spark)
@@ -338,6 +341,7 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     segments = stored(found, "suffix-segments")
     here = F.struct("key", "twin", "place")
     first = stored(segments.groupBy("anchor", "seg").agg(F.min(here).alias("origin")), "suffix-origins")
+    release(spark)
     shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-shared")
     needed = stored(first.join(shared, "anchor", "left_semi").select("anchor", "seg", "origin.*"), "suffix-needed")
     release(spark)
