@@ -142,8 +142,8 @@ def segment_rows(length: int, gram: int, table):
                     given.clear()
                 owner = pa.array(who)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(h), pa.array(seg), part.column("key").take(owner), part.column("twin").take(owner), pa.array(place), pa.array(lead.astype(np.int32)), pa.array((last - first + length).astype(np.int32)), pa.array(fresh, pa.binary())],
-                    names=["anchor", "seg", "key", "twin", "place", "lead", "size", "body"],
+                    [pa.array(h), pa.array(seg), part.column("key").take(owner), part.column("twin").take(owner), pa.array(place), pa.array((lead << 16 | last - first + length).astype(np.int32)), pa.array(fresh, pa.binary())],
+                    names=["anchor", "seg", "key", "twin", "place", "shape", "body"],
                 )
 
     return run
@@ -337,7 +337,7 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     release(spark)
     table = spark.sparkContext.broadcast(bit_table(twice))
     discard(twice)
-    found = rows.select("key", "twin", "text").mapInArrow(segment_rows(length, gram, table), "anchor bigint, seg bigint, key bigint, twin bigint, place bigint, lead int, size int, body binary")
+    found = rows.select("key", "twin", "text").mapInArrow(segment_rows(length, gram, table), "anchor bigint, seg bigint, key bigint, twin bigint, place bigint, shape int, body binary")
     segments = stored(found, "suffix-segments")
     here = F.struct("key", "twin", "place")
     first = stored(segments.groupBy("anchor", "seg").agg(F.min(here).alias("origin")), "suffix-origins")
@@ -345,15 +345,15 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-shared")
     needed = stored(first.join(shared, "anchor", "left_semi").select("anchor", "seg", "origin.*"), "suffix-needed")
     release(spark)
-    bodies = segments.filter("body is not null").select("anchor", "seg", "body", "lead").join(needed, ["anchor", "seg"]).select("anchor", "seg", "key", "twin", "place", "body", "lead")
+    bodies = segments.filter("body is not null").select("anchor", "seg", "body", F.shiftright("shape", 16).alias("lead")).join(needed, ["anchor", "seg"]).select("anchor", "seg", "key", "twin", "place", "body", "lead")
     dealt = bodies.repartition(partitions(spark), "anchor").sortWithinPartitions("anchor")
     repeats = stored(dealt.mapInArrow(bucket_rows(length, gram, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0), "suffix-repeats")
     release(spark)
 
     discard(needed, shared)
     origins = stored(first.join(repeats, ["anchor", "seg"], "left"), "suffix-ranges")
-    begin = F.col("place") - F.col("lead")
-    all_of = F.array(F.shiftleft(begin, 32) + begin + F.col("size"))
+    begin = F.col("place") - F.shiftright("shape", 16)
+    all_of = F.array(F.shiftleft(begin, 32) + begin + F.col("shape").bitwiseAND(0xFFFF))
     moved = F.transform("ranges", lambda r: r + F.shiftleft(begin, 32) + begin)
     hits = segments.drop("body").join(origins, ["anchor", "seg"]).select("key", "twin", F.when(here == F.col("origin"), moved).otherwise(all_of).alias("ranges")).filter("ranges is not null")
     gone = stored(hits.groupBy("key", "twin").agg(F.flatten(F.collect_set("ranges")).alias("ranges")), "suffix-gone")
