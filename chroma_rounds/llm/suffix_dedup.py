@@ -340,7 +340,7 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     found = rows.select("key", "twin", "text").mapInArrow(segment_rows(length, gram, table), "anchor bigint, seg bigint, key bigint, twin bigint, place bigint, shape int, body binary")
     segments = stored(found, "suffix-segments")
     here = F.struct("key", "twin", "place")
-    first = stored(segments.groupBy("anchor", "seg").agg(F.min(here).alias("origin")), "suffix-origins")
+    first = stored(segments.groupBy("anchor", "seg").agg(F.min(here).alias("origin"), F.count("*").alias("copies")), "suffix-origins")
     release(spark)
     shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-shared")
     needed = stored(first.join(shared, "anchor", "left_semi").select("anchor", "seg", "origin.*"), "suffix-needed")
@@ -351,7 +351,9 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     release(spark)
 
     discard(needed, shared)
-    origins = stored(first.join(repeats, ["anchor", "seg"], "left"), "suffix-ranges")
+    # A segment that is alone and repeats nothing takes nothing away.
+    origins = first.join(repeats, ["anchor", "seg"], "left").filter("copies > 1 or ranges is not null").drop("copies")
+    origins = stored(origins, "suffix-ranges")
     begin = F.col("place") - F.shiftright("shape", 16)
     all_of = F.array(F.shiftleft(begin, 32) + begin + F.col("shape").bitwiseAND(0xFFFF))
     moved = F.transform("ranges", lambda r: r + F.shiftleft(begin, 32) + begin)
