@@ -37,9 +37,9 @@ LENGTH = 100
 GRAM = 20
 STEP = 0x9E3779B97F4A7C15
 PLACE_BITS = 28
-BUCKET_BYTES = 1 << 20
+BUCKET_BYTES = 1 << 19
 SLICE_BYTES = 1 << 20
-NAMES_KEPT = 300_000
+NAMES_KEPT = 150_000
 NO_ID = -(1 << 63)
 
 
