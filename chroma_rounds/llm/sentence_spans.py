@@ -1,7 +1,10 @@
 """Substring dedup by sliding sentence spans.
 
-A text is cut into sentences; a long one is cut further at words that its own content
-picks, so that two copies of a passage are cut alike whatever stands around them. From
+A text is cut into sentences; one of more than ``REACH`` words is cut further after each
+word whose hash is the least of some ``REACH`` consecutive words of it. A cut depends on
+the ``REACH - 1`` words at either side alone, and no piece has more than ``REACH`` words:
+two copies of a passage of 46 words or more have a span in common, whatever stands around
+them. From
 each sentence a span runs over at least ``run`` consecutive sentences and ``min_words``
 words. All spans are hashed and joined over the whole table, and the sentences of every
 span but the first (by ``doc_id``, then position) of a hash are removed.
@@ -27,30 +30,57 @@ from chroma_rounds.llm.common import stored
 
 RUN = 3
 MIN_WORDS = 15
-LONG = 96
+REACH = 8
 SENTENCE = re.compile(r"[^.!?\n]*[.!?\n]+\s*|[^.!?\n]+")
 PIECE = re.compile(r"\S+\s*|\s+")
 BASE = 0x9E3779B97F4A7C15
 INVERSE = pow(BASE, -1, 1 << 64)
 
 
+def pieces_of(texts: list) -> list[list[str]]:
+    """The pieces of each text, which make it up again when joined."""
+    cuts, long, words, owner, held = [], [], [], [], 0
+    for text in texts:
+        cuts.append(SENTENCE.findall(text or ""))
+        for s in cuts[-1]:
+            own = PIECE.findall(s)
+            long.append(len(own) > REACH)
+            if long[-1]:
+                words += own
+                owner.append(len(own))
+    sizes = np.array(owner, np.int64)
+    chosen = np.zeros(len(words), bool)
+    if owner:
+        hashes = np.array([xxhash.xxh32_intdigest(w.strip()) for w in words], np.int64)
+        sentence = np.repeat(np.arange(len(sizes)), sizes)
+        n = len(words) - REACH + 1
+        least, at = hashes[:n].copy(), np.arange(n)
+        for k in range(1, REACH):
+            less = hashes[k : k + n] <= least
+            least = np.where(less, hashes[k : k + n], least)
+            at[less] = np.flatnonzero(less) + k
+        chosen[at[sentence[:n] == sentence[REACH - 1 :]]] = True
+    chosen[np.cumsum(sizes) - 1] = True
+    ends, sizes, is_long, out = chosen.tolist(), iter(sizes.tolist()), iter(long), []
+    for whole in cuts:
+        parts = []
+        for s in whole:
+            if next(is_long):
+                last = held
+                for i in range(held, held + next(sizes)):
+                    if ends[i]:
+                        parts.append("".join(words[last : i + 1]))
+                        last = i + 1
+                held = last
+            else:
+                parts.append(s)
+        out.append(parts)
+    return out
+
+
 def sentences(text: str) -> list[str]:
     """Pieces that make up ``text`` again when joined."""
-    out = []
-    for s in SENTENCE.findall(text):
-        if len(s) <= LONG:
-            out.append(s)
-            continue
-        at = size = n = 0
-        for m in PIECE.finditer(s):
-            n += 1
-            size = m.end() - at
-            if size >= 40 and xxhash.xxh32_intdigest(m.group().strip()) % 4 == 0 or size >= 400:
-                out.append(s[at : m.end()])
-                at = m.end()
-        if at < len(s):
-            out.append(s[at:])
-    return out
+    return pieces_of([text])[0]
 
 
 def powers(base: int, n: int) -> np.ndarray:
@@ -67,8 +97,8 @@ def powers(base: int, n: int) -> np.ndarray:
 def spans_of(texts: list, run: int, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Text index, first sentence, number of sentences and hash of each span."""
     hashes, words, counts = [], [], []
-    for text in texts:
-        parts = [p.split() for p in sentences(text or "")]
+    for pieces in pieces_of(texts):
+        parts = [p.split() for p in pieces]
         parts_n = [len(p) for p in parts]
         hashes += [xxhash.xxh3_64_intdigest(" ".join(p)) for p in parts]
         words += parts_n
@@ -112,8 +142,7 @@ def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in range(0, batch.num_rows, 1024):
             part = batch.slice(b, 1024)
             n, gone, words, kept, sha = [], [], [], [], []
-            for text, covered in zip(part.column("text").to_pylist(), part.column("covered").to_pylist(), strict=True):
-                parts = sentences(text or "")
+            for parts, covered in zip(pieces_of(part.column("text").to_pylist()), part.column("covered").to_pylist(), strict=True):
                 out = np.zeros(len(parts) + 1, np.int64)
                 for x in covered or ():
                     out[x >> 32] += 1

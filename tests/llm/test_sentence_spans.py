@@ -50,6 +50,17 @@ def test_passage_without_sentence_ends_is_found(spark):
     assert got[0][1] == 0 and got[1][1] > 25 and got[2][1] > 25
 
 
+def test_any_passage_over_50_words_shares_a_span():
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(rng.randint(2, 8)))
+    prose = lambda n, stops: " ".join(word() + "." * (stops and rng.random() < 0.06) for _ in range(n))
+    for k in range(1500):
+        passage = prose(51, k % 2)
+        texts = [f"{prose(rng.randint(0, 40), k % 2)} {passage} {prose(rng.randint(0, 40), k % 2)}" for _ in range(2)]
+        owner, _, _, h = ss.spans_of(texts, ss.RUN, ss.MIN_WORDS)
+        assert set(h[owner == 0].tolist()) & set(h[owner == 1].tolist()), texts
+
+
 def test_odd_and_empty_tables(spark):
     docs = odd_frame(spark)
     got = ss.without_repeated_spans(docs).collect()
