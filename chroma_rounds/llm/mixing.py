@@ -2,13 +2,15 @@
 
 A source's documents form blocks. With weight w, its j-th block (from 0) is released at
 floor(j / w) and due at ceil((j + 1) / w); earliest deadline first gives each slot to the
-released block that is due first. Weights are whole numbers of slots in a frame, so the
-schedule of one frame, worked out once, holds for all frames, and every block's position
-follows from its number alone; no step of the plan walks over all blocks. When a source
-ends, the others share the slots by their weights from there on: no document is left out.
+released block that is due first. Weights are exact rational numbers. The driver walks
+over the slots once, holding one block a source, and notes how many blocks each source has
+had at the start of every segment of slots; tasks walk over the segments again and give
+the places of their blocks. When a source ends, the others share the slots by their
+weights from there on: no document is left out.
 
-While no source has ended, the blocks served of each source differ from its share of the
-slots by less than one.
+While no source has ended, the blocks served of each source differ from its target share
+of the slots by less than one, however long the run. With ``frame``, targets are rounded
+to whole slots of a frame first.
 
 Nulls: a null source is a source of its own; a null ``doc_id`` sorts first. Repeated rows
 each get a position. An empty table gives no rows.
@@ -17,15 +19,19 @@ each get a position. An empty table gives no rows.
 from __future__ import annotations
 
 import heapq
-from collections.abc import Mapping
+from collections.abc import Iterator, Mapping
+from fractions import Fraction
+from itertools import islice
+from math import lcm
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chroma_rounds.llm.common import fresh_name, partitions, ranked, stored
 
 BLOCK_DOCS = 16
-FRAME = 2_048
+SEGMENT = 16_384
 
 
 def quantised(weights: Mapping[str, float], frame: int) -> dict[str, int]:
@@ -44,53 +50,75 @@ def quantised(weights: Mapping[str, float], frame: int) -> dict[str, int]:
     return slots
 
 
-def window(j: int, slots: int, frame: int) -> tuple[int, int]:
-    """Release and deadline of block ``j`` of a source with ``slots`` of ``frame``."""
-    return j * frame // slots, -(-(j + 1) * frame // slots)
-
-
-def frame_schedule(slots: Mapping[str, int]) -> list[str]:
-    """The source of each slot of a frame, by earliest deadline first among released blocks."""
-    frame = sum(slots.values())
-    waiting = [(0, window(0, n, frame)[1], s, 0) for s, n in slots.items()]
+def walk(weights: list[int], served: list[int], t: int = 0) -> Iterator[tuple[int, int, int, int]]:
+    """Source, block, release and deadline of each slot from ``t`` on, by earliest deadline first among released blocks."""
+    total = sum(weights)
+    due = lambda s, j: -(-(j + 1) * total // weights[s])
+    waiting = [(j * total // weights[s], due(s, j), s, j) for s, j in enumerate(served)]
     heapq.heapify(waiting)
     ready: list[tuple] = []
-    out = []
-    for t in range(frame):
+    while True:
         while waiting and waiting[0][0] <= t:
-            _, due, s, j = heapq.heappop(waiting)
-            heapq.heappush(ready, (due, s, j))
-        _, s, j = heapq.heappop(ready)
-        out.append(s)
-        if j + 1 < slots[s]:
-            release, due = window(j + 1, slots[s], frame)
-            heapq.heappush(waiting, (release, due, s, j + 1))
-    return out
-
-
-def phases(blocks: Mapping[str, int], weights: Mapping[str, float], frame: int) -> list[dict]:
-    """One entry a phase: start, slots by source, first block by source, the frame's schedule, and the number of slots it lasts."""
-    left, done, start, out = {s: n for s, n in blocks.items() if n}, dict.fromkeys(blocks, 0), 0, []
-    while left:
-        slots = quantised({s: weights[s] for s in left}, frame)
-        plan = frame_schedule(slots)
-        whole = min(left[s] // slots[s] for s in left)
-        rest = {s: n - whole * slots[s] for s, n in left.items()}
-        last = 0
-        for s in plan:
-            if not rest[s]:
-                break
-            rest[s] -= 1
-            last += 1
-        out.append({"start": start, "slots": slots, "first": {s: done[s] for s in left}, "plan": plan, "length": whole * len(plan) + last})
-        start += out[-1]["length"]
-        for s in left:
-            done[s] = blocks[s] - rest[s]
-        left = {s: n for s, n in rest.items() if n}
-    return out
+            release, end, s, j = heapq.heappop(waiting)
+            heapq.heappush(ready, (end, s, j, release))
+        end, s, j, release = heapq.heappop(ready)
+        yield s, j, release, end
+        heapq.heappush(waiting, ((j + 1) * total // weights[s], due(s, j + 1), s, j + 1))
+        t += 1
+
+
+def frame_schedule(slots: Mapping[str, int]) -> list[str]:
+    """The source of each slot of a frame."""
+    names = sorted(slots)
+    return [names[s] for s, *_ in islice(walk([slots[s] for s in names], [0] * len(names)), sum(slots.values()))]
+
+
+def whole(weights: Mapping[str, Fraction], frame: int | None) -> dict[str, int]:
+    """Whole numbers in the ratio of the weights, or slots of a frame if one is given."""
+    if frame is not None:
+        return quantised({s: float(w) for s, w in weights.items()}, frame)
+    scale = lcm(*(w.denominator for w in weights.values()))
+    return {s: int(w * scale) for s, w in weights.items()}
 
 
-def mixed(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, block_docs: int = BLOCK_DOCS, frame: int = FRAME) -> DataFrame:
+def segments(blocks: Mapping[str, int], weights: Mapping[str, Fraction], frame: int | None, last: dict[str, int]) -> Iterator[tuple]:
+    """phase, its first slot, names, weights and first blocks of its sources, and a segment's start in the phase, length and blocks served until then.
+
+    ``last`` gets the slot of each source's last block.
+    """
+    done, start, phase = dict.fromkeys(blocks, 0), 0, 0
+    while names := sorted(s for s, n in blocks.items() if done[s] < n):
+        own = whole({s: weights[s] for s in names}, frame)
+        shares, first, left = [own[s] for s in names], [done[s] for s in names], [blocks[s] - done[s] for s in names]
+        size = max(SEGMENT, 4 * len(names))
+        served, t, mark, at = [0] * len(names), 0, [0] * len(names), 0
+        for s, j, *_ in walk(shares, served[:]):
+            if j == left[s]:
+                break
+            if t - at == size:
+                yield phase, start, names, [str(w) for w in shares], first, at, size, mark
+                at, mark = t, served[:]
+            served[s] += 1
+            if j + 1 == left[s]:
+                last[names[s]] = start + t
+            t += 1
+        yield phase, start, names, [str(w) for w in shares], first, at, t - at, mark
+        start, phase = start + t, phase + 1
+        for s, n in zip(names, served, strict=True):
+            done[s] += n
+
+
+def block_places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The place of each block of the segments."""
+    for batch in batches:
+        for r in batch.to_pylist():
+            rows = [(r["names"][s], r["first"][s] + j, r["phase"], r["start"] + release, r["start"] + due, r["start"] + t) for t, (s, j, release, due) in enumerate(islice(walk([int(w) for w in r["weights"]], r["served"], r["at"]), r["size"]), r["at"])]
+            columns = list(zip(*rows, strict=True)) or [()] * 6
+            kinds = (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(columns, kinds, strict=True)], names=["_s", "block", "phase", "release", "deadline", "slot"])
+
+
+def mixed(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, block_docs: int = BLOCK_DOCS, frame: int | None = None) -> DataFrame:
     """doc_id, source, block, phase, release, deadline, slot, position of each row of ``docs(doc_id, source)``.
 
     ``weights`` by source (those not named, and all if None: the square root of the
@@ -101,40 +129,15 @@ def mixed(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *,
     placed = ranked(rows, "_s", ["doc_id"], "mix-ranks", "_r").withColumn("block", F.floor(F.col("_r") / block_docs))
     counts = {r["_s"]: r["n"] for r in placed.groupBy("_s").agg(F.count("*").alias("n")).collect()}
     given = {("-" if s is None else "+" + s): w for s, w in (weights or {}).items()}
-    target = {s: float(given.get(s, n**0.5)) for s, n in counts.items()}
+    target = {s: Fraction(given.get(s, n**0.5)) for s, n in counts.items()}
     if any(w <= 0 for w in target.values()):
         raise ValueError("weights must be above 0")
-    steps = phases({s: -(-n // block_docs) for s, n in counts.items()}, target, frame)
-
-    spans, places, short = [], [], []
-    for k, p in enumerate(steps):
-        size, seen = len(p["plan"]), dict.fromkeys(p["slots"], 0)
-        for t, s in enumerate(p["plan"]):
-            release, due = window(seen[s], p["slots"][s], size)
-            places.append((k, s, seen[s], t, release, due))
-            seen[s] += 1
-        after = steps[k + 1]["first"] if k + 1 < len(steps) else {}
-        for s, first in p["first"].items():
-            end = after.get(s, -(-counts[s] // block_docs))
-            spans.append((s, k, first, end, p["start"], p["slots"][s], size))
-            if end * block_docs > counts[s]:
-                j = end - 1 - first
-                slot = p["start"] + j // p["slots"][s] * size + next(t for kk, ss, i, t, *_ in reversed(places) if kk == k and ss == s and i == j % p["slots"][s])
-                short.append((slot, end * block_docs - counts[s]))
-    if not spans:
-        spans_df = spark.createDataFrame([], "_s string, phase int, _first long, _end long, _start long, _slots int, _size int")
-        places_df = spark.createDataFrame([], "phase int, _s string, _i long, _t int, _release int, _due int")
-    else:
-        spans_df = spark.createDataFrame(spans, "_s string, phase int, _first long, _end long, _start long, _slots int, _size int")
-        places_df = spark.createDataFrame(places, "phase int, _s string, _i long, _t int, _release int, _due int")
-    timed = (
-        placed.join(F.broadcast(spans_df), (placed["_s"] == spans_df["_s"]) & (placed["block"] >= spans_df["_first"]) & (placed["block"] < spans_df["_end"]))
-        .drop(spans_df["_s"])
-        .withColumn("_i", F.expr("(block - _first) % _slots"))
-        .join(F.broadcast(places_df), ["phase", "_s", "_i"])
-        .withColumn("_base", F.expr("_start + (block - _first) div _slots * _size"))
-        .withColumns({"release": F.col("_base") + F.col("_release"), "deadline": F.col("_base") + F.col("_due"), "slot": F.col("_base") + F.col("_t")})
-    )
+    last: dict[str, int] = {}
+    kinds = "phase int, start long, names array<string>, weights array<string>, first array<long>, at long, size long, served array<long>"
+    parts = spark.createDataFrame(list(segments({s: -(-n // block_docs) for s, n in counts.items()}, target, frame, last)), kinds)
+    places = parts.repartition(partitions(spark)).mapInArrow(block_places, "_s string, block long, phase int, release long, deadline long, slot long")
+    short = [(last[s], -n % block_docs) for s, n in counts.items() if n % block_docs]
+    timed = placed.join(stored(places, "mix-places").hint("merge"), ["_s", "block"])
     gaps = F.aggregate(F.filter(F.array(*[F.struct(F.lit(int(s)).cast("long").alias("at"), F.lit(int(m)).cast("long").alias("less")) for s, m in short]), lambda g: g["at"] < F.col("slot")), F.lit(0).cast("long"), lambda a, g: a + g["less"]) if short else F.lit(0)
     return timed.select("doc_id", "source", "block", "phase", "release", "deadline", "slot", (F.col("slot") * block_docs + F.col("_r") % block_docs - gaps).alias("position"))
 

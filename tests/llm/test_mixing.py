@@ -47,6 +47,18 @@ def test_positions_against_brute_force(spark):
     assert all(r["release"] <= r["slot"] < r["deadline"] for r in out)
 
 
+def test_long_run_keeps_to_the_target_weights(spark):
+    sizes = {"a": 40_000, **{f"s{i:02}": 1_500 + 37 * i for i in range(20)}, "tiny": 3}
+    rows = spark.createDataFrame([(s, n) for s, n in sizes.items()], "source string, n int").selectExpr("explode(sequence(1, n)) as doc_id", "source")
+    weights = {s: n**0.5 for s, n in sizes.items()} | {"tiny": 0.01}
+    out = mx.mixed(rows, weights, block_docs=1).filter("phase = 0").collect()
+    served, total = dict.fromkeys(sizes, 0), sum(weights.values())
+    assert len(out) > 20_000
+    for t, r in enumerate(sorted(out, key=lambda r: r["slot"]), 1):
+        served[r["source"]] += 1
+        assert r["slot"] == t - 1 and all(abs(served[s] - w * t / total) < 1 + 1e-6 for s, w in weights.items())
+
+
 def test_odd_and_empty_tables(spark):
     docs = odd_frame(spark)
     assert sorted(r["position"] for r in mx.mixed(docs).collect()) == list(range(docs.count()))
