@@ -10,7 +10,9 @@ that meet the base rules always stay; the classifier decides on the others.
 Only the counts of distinct (kind, votes, features) patterns come to the driver; their
 number is bounded by the number of kinds, votes and feature values, whatever the data.
 
-Nulls: a null text is empty and has no spans. Repeated rows each give a row.
+Nulls: a null text is empty and has no spans. Repeated rows each give a row. An empty
+table gives no rows, and a classifier that is fitted to nothing. Further columns are
+ignored. Patterns take time in proportion to a text's length.
 """
 
 from __future__ import annotations
@@ -30,7 +32,7 @@ IP = r"(?:(?<![0-9])|\G)[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9](?:[\x20-]?[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 LOCAL_PHONE = r"(?<![0-9+])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])"
-HIDDEN_EMAIL = r"[A-Za-z0-9._-]++\x20?[\[(]at[\])]\x20?[A-Za-z0-9-]++(?:\x20?[\[(]dot[\])]\x20?[A-Za-z0-9-]++)++"
+HIDDEN_EMAIL = r"(?:(?<![A-Za-z0-9._-])|\G)[A-Za-z0-9._-]++\x20?[\[(]at[\])]\x20?[A-Za-z0-9-]++(?:\x20?[\[(]dot[\])]\x20?[A-Za-z0-9-]++)++"
 SECRET = r"(?i)(?:token|secret|password|passwd|api[_-]?key)\x20?[=:]\x20?\x22?[A-Za-z0-9+/_-]{16,}+"
 #: Gazetteers.
 ENDINGS = r"(?i)\.(com|org|net|edu|gov|info|io|de|fr|es|uk|eu|it|nl|us)$"
@@ -121,7 +123,7 @@ def proposals(text: Column) -> Column:
                 names(m["found"]),
                 sign(left.rlike(CUES) | right.rlike(CUES)),
                 sign(left.rlike(r"(^|[\s\x22'(<:=,])$") & right.rlike(r"^($|[\s\x22')>.,;!?])"), left.rlike(r"[\w+.@/-]$") | right.rlike(r"^[\w@/]")),
-                sign(F.length(digits_of(m["found"])) >= 9, F.length(F.regexp_replace(m["found"], r"(.)(?=.*\1)", "")) <= 3),
+                sign(F.length(digits_of(m["found"])) >= 9, F.size(F.array_distinct(F.split(m["found"], ""))) <= 3),
             )
             features = F.array(F.least(F.lit(4), F.floor(size / 8)).cast("int"), left.rlike(r"[=:]\s*\x22?$").cast("int"), right.rlike(r"^\s*($|\n)").cast("int"), (F.length(digits_of(m["found"])) * 2 > size).cast("int"))
             return F.struct(F.lit(kind).alias("kind"), m["start"].cast("int").alias("start"), m["end"].cast("int").alias("end"), base(m["found"]).alias("base"), votes.alias("votes"), features.alias("features"))

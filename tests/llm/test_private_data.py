@@ -71,3 +71,12 @@ def test_odd_and_empty_tables(spark):
     docs = odd_frame(spark)
     assert pd_.private_spans(docs).filter("spans = ''").count() == docs.count()
     assert pd_.private_spans(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def test_long_texts_take_time_in_proportion(spark):
+    import time
+
+    texts = ["a" * 400_000 + "[at]", "a[at]" * 60_000, "1" * 300_000, "+1" + "(" * 300_000, "token=" + "ab" * 200_000, "x@" * 100_000]
+    began = time.time()
+    rows = {r["doc_id"]: r for r in pd_.private_spans(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert len(rows) == 6 and time.time() - began < 120
