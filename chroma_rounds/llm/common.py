@@ -4,8 +4,11 @@ from __future__ import annotations
 
 import atexit
 import shutil
+import sys
 import tempfile
+import types
 import uuid
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -46,6 +49,50 @@ def discard(*tables: DataFrame) -> None:
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def worker_cache(key: tuple, make: Callable[[], object]):
+    """What this worker process keeps between tasks: one thing at a time, so another operator's is dropped first."""
+    store = sys.modules.setdefault("_kept_by_worker", types.ModuleType("_kept_by_worker")).__dict__
+    if store.get("key") != key:
+        store.update(key=None, value=None)
+        give_back()
+        store.update(key=key, value=make())
+    return store["value"]
+
+
+def give_back() -> None:
+    """Hands memory that Arrow and the allocator hold without need back to the system."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+#: Rows and bytes of text that are taken out of an Arrow batch at once.
+PART_ROWS = 1_024
+PART_BYTES = 2 << 20
+
+
+def parts(batch, *columns: str, rows: int = PART_ROWS, size: int = PART_BYTES) -> Iterator:
+    """A batch in parts of limited rows and bytes of its text ``columns``; one row may be longer."""
+    import numpy as np
+    import pyarrow.compute as pc
+
+    lens = np.zeros(batch.num_rows, np.int64)
+    for c in columns:
+        lens += pc.fill_null(pc.binary_length(batch.column(c)), 0).to_numpy(zero_copy_only=False)
+    ends = np.cumsum(lens)
+    at = 0
+    while at < batch.num_rows:
+        before = int(ends[at - 1]) if at else 0
+        end = min(at + rows, max(at + 1, int(np.searchsorted(ends, before + size, "right"))), batch.num_rows)
+        yield batch.slice(at, end - at)
+        at = end
+
+
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
