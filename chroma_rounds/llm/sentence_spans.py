@@ -6,12 +6,13 @@ the ``REACH - 1`` words at either side alone, and no piece has more than ``REACH
 two copies of a passage of 46 words or more have a span in common, whatever stands around
 them. From
 each sentence a span runs over at least ``run`` consecutive sentences and ``min_words``
-words. All spans are hashed and joined over the whole table, and the sentences of every
+words. All spans are hashed, to 96 bits, and joined over the whole table, and the sentences of every
 span but the first (by ``doc_id``, then position) of a hash are removed.
 
 Nulls: a null text is empty; a null ``doc_id`` counts as the smallest. Rows that share
 ``doc_id`` and text are one document and get the same result. Texts of fewer sentences or
-words than a span have none and stay whole.
+words than a span have none and stay whole. An empty table gives no rows; further columns
+are ignored. A text is cut by one task, in memory in proportion to its length.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chroma_rounds.llm.common import stored
+from chroma_rounds.llm.common import parts, stored
 
 RUN = 3
 MIN_WORDS = 15
@@ -34,6 +35,7 @@ REACH = 8
 SENTENCE = re.compile(r"[^.!?\n]*[.!?\n]+\s*|[^.!?\n]+")
 PIECE = re.compile(r"\S+\s*|\s+")
 BASE = 0x9E3779B97F4A7C15
+SECOND = 0xD6E8FEB86659FD93
 INVERSE = pow(BASE, -1, 1 << 64)
 
 
@@ -94,8 +96,8 @@ def powers(base: int, n: int) -> np.ndarray:
     return out[:n]
 
 
-def spans_of(texts: list, run: int, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Text index, first sentence, number of sentences and hash of each span."""
+def spans_of(texts: list, run: int, min_words: int) -> tuple[np.ndarray, ...]:
+    """Text index, first sentence, number of sentences, and two hashes (of 64 and 32 bits) of each span."""
     hashes, words, counts = [], [], []
     for pieces in pieces_of(texts):
         parts = [p.split() for p in pieces]
@@ -107,31 +109,35 @@ def spans_of(texts: list, run: int, min_words: int) -> tuple[np.ndarray, np.ndar
     total = int(n.sum())
     if not total:
         z = np.zeros(0, np.int64)
-        return z, z, z, z
+        return z, z, z, z, z.astype(np.int32)
     owner = np.repeat(np.arange(len(n)), n)
     last = np.cumsum(n)[owner]
     up = powers(BASE, total)
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(np.array(hashes, np.uint64) * up, dtype=np.uint64)])
+    own = np.array(hashes, np.uint64)
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(own * up, dtype=np.uint64)])
+    own = (own ^ (own >> np.uint64(32))) * np.uint64(SECOND)
+    other = np.concatenate([np.zeros(1, np.uint64), np.cumsum((own ^ (own >> np.uint64(29))) * up, dtype=np.uint64)])
     run_words = np.concatenate([np.zeros(1, np.int64), np.cumsum(np.array(words, np.int64))])
     at = np.arange(total)
     end = np.maximum(at + run, np.searchsorted(run_words, run_words[:-1] + min_words))
     ok = end <= last
     at, end, owner = at[ok], end[ok], owner[ok]
-    h = (sums[end] - sums[at]) * powers(INVERSE, total)[at]
+    down = powers(INVERSE, total)[at]
+    h, check = (sums[end] - sums[at]) * down, (other[end] - other[at]) * down
     h ^= h >> np.uint64(31)
     h = (h + (end - at).astype(np.uint64)) * np.uint64(BASE)
-    return owner, at - (last[ok] - n[owner]), end - at, h.view(np.int64)
+    check = (check * np.uint64(SECOND) >> np.uint64(32)).astype(np.uint32)
+    return owner, at - (last[ok] - n[owner]), end - at, h.view(np.int64), check.view(np.int32)
 
 
 def span_rows(run: int, min_words: int):
     def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for b in range(0, batch.num_rows, 1024):
-                part = batch.slice(b, 1024)
-                owner, first, size, h = spans_of(part.column("text").to_pylist(), run, min_words)
+            for part in parts(batch, "text"):
+                owner, first, size, h, check = spans_of(part.column("text").to_pylist(), run, min_words)
                 keys = part.column("key").take(pa.array(owner))
-                check = part.column("twin").take(pa.array(owner))
-                yield pa.RecordBatch.from_arrays([pa.array(h), keys, check, pa.array(first.astype(np.int32)), pa.array(size.astype(np.int32))], names=["h", "key", "twin", "first", "size"])
+                twins = part.column("twin").take(pa.array(owner))
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(check), keys, twins, pa.array(first.astype(np.int32)), pa.array(size.astype(np.int32))], names=["h", "check", "key", "twin", "first", "size"])
 
     return make
 
@@ -139,19 +145,18 @@ def span_rows(run: int, min_words: int):
 def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Takes the sentences of the spans in ``covered`` out of each text."""
     for batch in batches:
-        for b in range(0, batch.num_rows, 1024):
-            part = batch.slice(b, 1024)
+        for part in parts(batch, "text"):
             n, gone, words, kept, sha = [], [], [], [], []
-            for parts, covered in zip(pieces_of(part.column("text").to_pylist()), part.column("covered").to_pylist(), strict=True):
-                out = np.zeros(len(parts) + 1, np.int64)
+            for pieces, covered in zip(pieces_of(part.column("text").to_pylist()), part.column("covered").to_pylist(), strict=True):
+                out = np.zeros(len(pieces) + 1, np.int64)
                 for x in covered or ():
                     out[x >> 32] += 1
                     out[(x >> 32) + (x & 0xFFFFFFFF)] -= 1
                 drop = (np.cumsum(out)[:-1] > 0).tolist()
-                left = "".join(p for p, d in zip(parts, drop, strict=True) if not d)
-                n.append(len(parts))
+                left = "".join(p for p, d in zip(pieces, drop, strict=True) if not d)
+                n.append(len(pieces))
                 gone.append(sum(drop))
-                words.append(sum(len(p.split()) for p, d in zip(parts, drop, strict=True) if d))
+                words.append(sum(len(p.split()) for p, d in zip(pieces, drop, strict=True) if d))
                 kept.append(left)
                 sha.append(hashlib.sha256(left.encode("utf-8", "surrogatepass")).hexdigest())
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(words, pa.int64()), pa.array(sha, pa.string()), pa.array(kept, pa.string())], names=["doc_id", "n_sentences", "n_removed", "n_words_removed", "kept_sha256", "text"])
@@ -160,10 +165,10 @@ def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def without_repeated_spans(docs: DataFrame, *, run: int = RUN, min_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, n_sentences, n_removed, n_words_removed, kept_sha256 and the kept ``text`` of each row of ``docs``."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumns({"key": F.coalesce("doc_id", F.lit(-(1 << 63))), "twin": F.xxhash64("text")})
-    spans = rows.select("key", "twin", "text").mapInArrow(span_rows(run, min_words), "h bigint, key bigint, twin bigint, first int, size int")
+    spans = rows.select("key", "twin", "text").mapInArrow(span_rows(run, min_words), "h bigint, check int, key bigint, twin bigint, first int, size int")
     origin = F.struct("key", "twin", "first")
-    first = stored(spans.groupBy("h").agg(F.min(origin).alias("origin"), F.max(origin).alias("other")).filter("origin < other").select("h", "origin"), "span-origins")  # a stored side lets the join split a large group
-    later = spans.join(first, "h").filter(origin != F.col("origin"))
+    first = stored(spans.groupBy("h", "check").agg(F.min(origin).alias("origin"), F.max(origin).alias("other")).filter("origin < other").select("h", "check", "origin"), "span-origins")  # a stored side lets the join split a large group
+    later = spans.join(first, ["h", "check"]).filter(origin != F.col("origin"))
     covered = later.groupBy("key", "twin").agg(F.collect_set(F.shiftleft(F.col("first").cast("long"), 32) + F.col("size")).alias("covered"))
     joined = rows.join(covered, ["key", "twin"], "left")
     return joined.select("doc_id", "text", "covered").mapInArrow(cut, "doc_id bigint, n_sentences bigint, n_removed bigint, n_words_removed bigint, kept_sha256 string, text string")

@@ -57,7 +57,7 @@ def test_any_passage_over_50_words_shares_a_span():
     for k in range(1500):
         passage = prose(51, k % 2)
         texts = [f"{prose(rng.randint(0, 40), k % 2)} {passage} {prose(rng.randint(0, 40), k % 2)}" for _ in range(2)]
-        owner, _, _, h = ss.spans_of(texts, ss.RUN, ss.MIN_WORDS)
+        owner, _, _, h, _ = ss.spans_of(texts, ss.RUN, ss.MIN_WORDS)
         assert set(h[owner == 0].tolist()) & set(h[owner == 1].tolist()), texts
 
 
