@@ -7,11 +7,15 @@ is looked up at each position of the documents, the window is laid over the docu
 by the shingle's offset (positional bound), must lie inside it (length bound), and is
 then compared word by word.
 
-The windows live in a table of fixed size limit, which each task holds; items beyond
-``block_bytes`` of text are taken in blocks, one pass over the documents each.
-
-Nulls: a null text has no words. Repeated rows each give a row. Items without words have
-no window. Extra columns are ignored.
+The windows live in a table of fixed size limit, which each task holds (about 80 MB for a
+block of the default size); items beyond ``block_bytes`` of text are taken in blocks, one
+pass over the documents each.
+
+Nulls: a null text has no words; an item without an id hits words but isn't counted.
+Repeated rows each give a row, and are kept or dropped each by its own text. Items without
+words have no window. An empty table gives no rows, an empty benchmark hits nothing.
+Further columns are ignored, or kept by ``decontaminated``. A text of any length is taken
+by one task, in memory in proportion to its length.
 """
 
 from __future__ import annotations
@@ -25,11 +29,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chroma_rounds.llm.common import stored
+from chroma_rounds.llm.common import discard, fresh_name, parts, stored
 
 WINDOW = 13
 SHINGLE = 5
-BLOCK_BYTES = 32 << 20
+BLOCK_BYTES = 1 << 20
 #: Letters to lower case, digits and bytes from 0x80 as they are, all else a blank.
 WORD_BYTES = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 STEP = np.uint64(0x9E3779B97F4A7C15)
@@ -121,8 +125,8 @@ def shingle_counter(windows: Windows):
         tables = {k: slot_table(v.tolist()) for k, v in known.items()}
         total = {k: np.zeros(len(v), np.int64) for k, v in known.items()}
         for batch in batches:
-            for at in range(0, batch.num_rows, 1024):
-                ids, _, _ = id_runs(batch.column(0).slice(at, 1024).to_pylist(), windows.vocabulary)
+            for part in parts(batch, "text"):
+                ids, _, _ = id_runs(part.column(0).to_pylist(), windows.vocabulary)
                 for k, table in tables.items():
                     _, hit = found(ids, k, table)
                     pos = np.searchsorted(known[k], hit)
@@ -135,22 +139,22 @@ def shingle_counter(windows: Windows):
     return run
 
 
-def overlay(windows: Windows, index: dict, last: bool):
-    """Adds to each row the word intervals that windows cover and the items they come from; the ``last`` pass gives their digests instead."""
+def overlay(windows: Windows, index: dict, names: tuple[str, str], finish=None):
+    """Adds to each row, in columns of the two ``names``, the word intervals that windows cover and the items they come from; ``finish`` makes something else of a batch, the numbers of words, intervals and items."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = {k: slot_table(list(v)) for k, v in index.items()}
         exact = [np.array(w, np.int64) for w in windows.windows]
         for batch in batches:
             n_words, spans, items = [], [], []
-            for at in range(0, batch.num_rows, 1024):
-                part = batch.column("text").slice(at, 1024).to_pylist()
+            for rows in parts(batch, "text"):
+                part = rows.column("text").to_pylist()
                 ids, first, n = id_runs(part, windows.vocabulary)
                 got: dict[int, list] = {}
                 for k, table in tables.items():
                     places, hashes = found(ids, k, table)
-                    rows = np.searchsorted(first, places, "right") - 1
-                    for p, h, r in zip(places.tolist(), hashes.tolist(), rows.tolist(), strict=True):
+                    whose = np.searchsorted(first, places, "right") - 1
+                    for p, h, r in zip(places.tolist(), hashes.tolist(), whose.tolist(), strict=True):
                         for w, offset in index[k].get(h, ()):
                             begin, size = p - offset, len(exact[w])
                             if begin >= first[r] and begin + size <= first[r] + n[r] and np.array_equal(ids[begin : begin + size], exact[w]):
@@ -160,26 +164,45 @@ def overlay(windows: Windows, index: dict, last: bool):
                     spans.append(sorted({x for b, s, _ in hits for x in (b << 32 | b + s,)}))
                     items.append(sorted({windows.items[i] for _, _, w in hits for i in windows.owners[w]}))
                 n_words += n.tolist()
-            old_spans, old_items = batch.column("spans").to_pylist(), batch.column("items").to_pylist()
-            spans, items = ([a + b for a, b in zip(x, y, strict=True)] for x, y in ((old_spans, spans), (old_items, items)))
-            if last:
-                yield digest(batch.column("doc_id"), n_words, spans, items)
+            own = [batch.schema.get_field_index(x) for x in names]
+            spans, items = ([a + b for a, b in zip(batch.column(k).to_pylist(), y, strict=True)] for k, y in zip(own, (spans, items), strict=True))
+            if finish is not None:
+                yield finish(batch, n_words, spans, items)
             else:
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text"), pa.array(n_words, pa.int64()), pa.array(spans, pa.list_(pa.int64())), pa.array(items, pa.list_(pa.int64()))], names=["doc_id", "text", "n_words", "spans", "items"])
+                columns = list(batch.columns)
+                for k, x in zip(own, (spans, items), strict=True):
+                    columns[k] = pa.array(x, pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names)
 
     return run
 
 
-def digest(doc_id: pa.Array, n_words: list, all_spans: list, all_items: list) -> pa.RecordBatch:
-    hit, n_items, sha = [], [], []
+def covered(spans: list[int]) -> int:
+    """The words in a union of intervals."""
+    total, end = 0, 0
+    for x in sorted(spans):
+        b, e = x >> 32, x & 0xFFFFFFFF
+        total += max(0, e - max(b, end))
+        end = max(end, e)
+    return total
+
+
+def uncontaminated(columns: list[str]):
+    """Leaves the ``columns`` of rows without hits or with less than one word in twenty hit."""
+
+    def finish(batch: pa.RecordBatch, n_words: list, all_spans: list, _) -> pa.RecordBatch:
+        hits = map(covered, all_spans)
+        stay = [not h or 20 * h < n for h, n in zip(hits, n_words, strict=True)]
+        return batch.select(columns).filter(pa.array(stay, pa.bool_()))
+
+    return finish
+
+
+def digest(batch: pa.RecordBatch, n_words: list, all_spans: list, all_items: list) -> pa.RecordBatch:
+    doc_id, hit, n_items, sha = batch.column("doc_id"), [], [], []
     for spans, items in zip(all_spans, all_items, strict=True):
-        total, end = 0, 0
-        for x in sorted(spans):
-            b, e = x >> 32, x & 0xFFFFFFFF
-            total += max(0, e - max(b, end))
-            end = max(end, e)
-        keys = sorted({str(i) for i in items})
-        hit.append(total)
+        keys = sorted({str(i) for i in items if i is not None})
+        hit.append(covered(spans))
         n_items.append(len(keys))
         sha.append(hashlib.sha256(",".join(keys).encode()).hexdigest())
     return pa.RecordBatch.from_arrays([doc_id, pa.array(n_words, pa.int64()), pa.array(hit, pa.int64()), pa.array(n_items, pa.int64()), pa.array(sha, pa.string())], names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256"])
@@ -194,28 +217,39 @@ def item_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[tuple[bool,
         yield b == n - 1, [(r["item_id"], r["text"]) for r in (rows if n == 1 else rows.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == b)).collect()]
 
 
-def benchmark_overlaps(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shingle: int = SHINGLE, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def laid_over(docs: DataFrame, benchmark: DataFrame, finish, schema: str, *, window: int = WINDOW, shingle: int = SHINGLE, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """``docs``, all columns, through a pass for each block of items; the last one's ``finish`` gives rows of ``schema``."""
+    names = tuple(fresh_name(docs, x) for x in ("_spans", "_items"))
+    rows = docs.withColumns({x: F.array().cast("array<bigint>") for x in names})
+    between = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
+    before = None
+    for last, block in item_blocks(benchmark, block_bytes):
+        windows = Windows(block, window, shingle)
+        counts: dict[int, dict[int, int]] = {}
+        for r in docs.select(F.col("text").cast("string").alias("text")).mapInArrow(shingle_counter(windows), "k int, h bigint, n bigint").groupBy("k", "h").agg(F.sum("n").alias("n")).collect():
+            counts.setdefault(r["k"], {})[r["h"] & 0xFFFFFFFFFFFFFFFF] = r["n"]
+        rows = rows.mapInArrow(overlay(windows, windows.index(counts), names, finish if last else None), schema if last else between)
+        if not last:
+            # Each pass is stored before the next, so a task never runs two of them at once.
+            rows = stored(rows, "decontamination")
+            if before is not None:
+                discard(before)
+            before = rows
+    return rows
+
+
+def benchmark_overlaps(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated of each row of ``docs(doc_id, text)``.
 
     A word is hit if any occurrence of an item's window covers it; a document is
     contaminated if it has hits and at least one word in twenty is hit.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.lit(0).cast("long").alias("n_words"), F.array().cast("array<bigint>").alias("spans"), F.array().cast("array<bigint>").alias("items"))
-    schema = "doc_id bigint, text string, n_words bigint, spans array<bigint>, items array<bigint>"
-    final = "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string"
-    for last, block in item_blocks(benchmark, block_bytes):
-        windows = Windows(block, window, shingle)
-        counts: dict[int, dict[int, int]] = {}
-        for r in docs.select(F.col("text").cast("string")).mapInArrow(shingle_counter(windows), "k int, h bigint, n bigint").groupBy("k", "h").agg(F.sum("n").alias("n")).collect():
-            counts.setdefault(r["k"], {})[r["h"] & 0xFFFFFFFFFFFFFFFF] = r["n"]
-        rows = rows.mapInArrow(overlay(windows, windows.index(counts), last), final if last else schema)
-        # Each pass is stored before the next, so a task never runs two of them at once.
-        rows = rows if last else stored(rows, "decontamination")
-    out = rows
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    out = laid_over(rows, benchmark, digest, "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string", **options)
     return out.withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
 
 
 def decontaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """``docs`` without the contaminated documents, told by (doc_id, text)."""
-    bad = benchmark_overlaps(docs, benchmark, **options).filter("contaminated").select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("_bad")), "left_anti")
+    """The rows of ``docs`` that aren't contaminated, each judged by its own text, with all columns."""
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
+    return laid_over(docs, benchmark, uncontaminated(docs.columns), kinds, **options)

@@ -44,6 +44,16 @@ def test_against_brute_force(spark):
         assert got == {i: brute(t, items) for i, t in enumerate(texts)}
 
 
+def test_kept_rows_are_judged_each_by_its_text(spark):
+    texts, items = cases()
+    rows = [(None if i % 3 == 0 else i // 2, t, f"s{i}") for i, t in enumerate(texts)]
+    bench = spark.createDataFrame(items, ITEMS)
+    want = sorted((str(k), str(t), s) for k, t, s in rows if not brute(t, items)[4])
+    for block_bytes in (1 << 20, 300):
+        got = dc.decontaminated(spark.createDataFrame(rows, "doc_id long, text string, _spans string"), bench, block_bytes=block_bytes).collect()
+        assert sorted((str(k), str(t), s) for k, t, s in got) == want
+
+
 def test_odd_and_empty_tables(spark):
     docs, none = odd_frame(spark), spark.createDataFrame([], ITEMS)
     assert dc.benchmark_overlaps(docs, none).filter("n_hit > 0").count() == 0
