@@ -16,7 +16,10 @@ the groups of equal strings. In each group, all but the earliest are repeats.
 
 Nulls: a null text is empty; a null ``doc_id`` comes before all. Rows that share
 ``doc_id`` and text are one document and get the same result; of rows that share only
-``doc_id``, the one of smaller text hash comes first. Texts below ``LENGTH`` bytes stay.
+``doc_id``, the one of smaller text hash comes first. Texts below ``LENGTH`` bytes stay. An
+empty table gives no rows; further columns are ignored. Texts are anchored in chunks, so
+long ones take no more memory than their bytes. Equal segments are known by two 64-bit
+hashes, of their anchor and of all their bytes.
 """
 
 from __future__ import annotations
@@ -28,7 +31,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chroma_rounds.llm.common import bit_table, discard, in_bits, partitions, release, stored
@@ -37,6 +40,10 @@ LENGTH = 100
 GRAM = 20
 STEP = 0x9E3779B97F4A7C15
 PLACE_BITS = 28
+#: Bytes of one text that are anchored at once.
+CHUNK_BYTES = 4 << 20
+#: Segments of one anchor that meet in one list; beyond, they meet by what is beside the anchor.
+HOT = 256
 BUCKET_BYTES = 1 << 19
 SLICE_BYTES = 1 << 20
 NAMES_KEPT = 150_000
@@ -69,8 +76,22 @@ def sliding_least(x: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(x[: len(x) - (w - size)], x[w - size :]) if w > size else x
 
 
-def anchored(texts: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
-    """Of each segment: anchor hash, text index, and, within the text, its anchor, first string and last string."""
+def anchored(texts: list[bytes], length: int, gram: int, chunk: int = CHUNK_BYTES) -> tuple[np.ndarray, ...]:
+    """Of each segment: anchor hash, text index, and, within the text, its anchor, first string and last string.
+
+    Long texts are taken in chunks; each string is in one of them, so a segment may be cut in two.
+    """
+    if all(len(t) <= chunk for t in texts):
+        return anchored_whole(texts, length, gram)
+    found = []
+    for k, t in enumerate(texts):
+        for at in range(0, max(1, len(t) - length + 1), chunk):
+            h, who, *places = anchored_whole([t[at : at + chunk + length - 1]], length, gram)
+            found.append((h, who + k, *(x + at for x in places)))
+    return tuple(np.concatenate(x) for x in zip(*found, strict=True))
+
+
+def anchored_whole(texts: list[bytes], length: int, gram: int) -> tuple[np.ndarray, ...]:
     none = tuple(np.zeros(0, np.int64) for _ in range(5))
     sizes = np.array([len(t) for t in texts], np.int64)
     starts = np.cumsum(sizes) - sizes
@@ -271,8 +292,20 @@ def sharing(bodies: list[bytes], leads: list[int], length: int, gram: int) -> li
     return [a is not None and times_left[a] > 1 or b is not None and times_right[b] > 1 for a, b in zip(left, right, strict=True)]
 
 
+def deals(length: int, gram: int, hot: int) -> Column:
+    """The keys that a segment is dealt by: its anchor, or, where that has more than ``hot`` segments, what is on the left of it and what is on the right.
+
+    A string has ``length - gram`` bytes beside its anchor, so it reaches half of them to
+    one side, and two segments that share it are equal there: they meet by that side.
+    """
+    half = (length - gram) // 2
+    left = F.when(F.col("lead") >= half, F.xxhash64("anchor", F.lit(1), F.expr(f"substring(body, lead - {half} + 1, {half})")))
+    right = F.when(F.octet_length("body") >= F.col("lead") + gram + half, F.xxhash64("anchor", F.lit(2), F.expr(f"substring(body, lead + {gram} + 1, {half})")))
+    return F.when(F.col("n") <= hot, F.array("anchor")).otherwise(F.array_compact(F.array(left, right)))
+
+
 def bucket_rows(length: int, gram: int, bucket_bytes: int):
-    """Segments come sorted by anchor; whole anchors are gathered to buckets."""
+    """Segments come sorted by the key that they are dealt by; whole keys are gathered to buckets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
@@ -280,21 +313,21 @@ def bucket_rows(length: int, gram: int, bucket_bytes: int):
 
         def flush() -> pa.RecordBatch:
             nonlocal held, size
-            rows = list({(r[0], r[1]): r for r in held}.values())
-            rows = [r for r, ok in zip(rows, sharing([r[5] for r in rows], [r[6] for r in rows], length, gram), strict=True) if ok]
-            order = sorted(range(len(rows)), key=lambda i: rows[i][2:5])
+            rows = list({(r[1], r[2]): r for r in held}.values())
+            rows = [r for r, ok in zip(rows, sharing([r[6] for r in rows], [r[7] for r in rows], length, gram), strict=True) if ok]
+            order = sorted(range(len(rows)), key=lambda i: rows[i][3:6])
             ages = np.empty(len(rows), np.int64)
             ages[order] = np.arange(len(rows))
-            found = repeated_starts([r[5] for r in rows], ages, length) if rows else []
+            found = repeated_starts([r[6] for r in rows], ages, length) if rows else []
             held, size = [], 0
-            return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([merged(s, length) for s in found], pa.list_(pa.int64()))], names=["anchor", "seg", "ranges"])
+            return pa.RecordBatch.from_arrays([pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()), pa.array([merged(s, length) for s in found], pa.list_(pa.int64()))], names=["anchor", "seg", "ranges"])
 
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if size >= bucket_bytes and row[0] != last:
                     yield flush()
                 held.append(row)
-                size += len(row[5]) + 1
+                size += len(row[6]) + 1
                 last = row[0]
         if held:
             yield flush()
@@ -325,7 +358,7 @@ def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(runs, pa.int64()), pa.array(sha, pa.string()), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
 
-def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM, bucket_bytes: int = BUCKET_BYTES) -> DataFrame:
+def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM, bucket_bytes: int = BUCKET_BYTES, hot: int = HOT) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and the ``kept`` bytes of each row of ``docs(doc_id, text)``."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("key", F.coalesce("doc_id", F.lit(NO_ID)))
@@ -342,12 +375,13 @@ def without_repeats(docs: DataFrame, *, length: int = LENGTH, gram: int = GRAM,
     here = F.struct("key", "twin", "place")
     first = stored(segments.groupBy("anchor", "seg").agg(F.min(here).alias("origin"), F.count("*").alias("copies")), "suffix-origins")
     release(spark)
-    shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-shared")
-    needed = stored(first.join(shared, "anchor", "left_semi").select("anchor", "seg", "origin.*"), "suffix-needed")
+    shared = stored(first.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1"), "suffix-shared")
+    needed = stored(first.join(shared, "anchor").select("anchor", "seg", "n", "origin.*"), "suffix-needed")
     release(spark)
-    bodies = segments.filter("body is not null").select("anchor", "seg", "body", F.shiftright("shape", 16).alias("lead")).join(needed, ["anchor", "seg"]).select("anchor", "seg", "key", "twin", "place", "body", "lead")
-    dealt = bodies.repartition(partitions(spark), "anchor").sortWithinPartitions("anchor")
-    repeats = stored(dealt.mapInArrow(bucket_rows(length, gram, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0), "suffix-repeats")
+    bodies = segments.filter("body is not null").select("anchor", "seg", "body", F.shiftright("shape", 16).alias("lead")).join(needed, ["anchor", "seg"]).withColumn("deal", F.explode(deals(length, gram, hot))).select("deal", "anchor", "seg", "key", "twin", "place", "body", "lead")
+    dealt = bodies.repartition(partitions(spark), "deal").sortWithinPartitions("deal")
+    found = dealt.mapInArrow(bucket_rows(length, gram, bucket_bytes), "anchor bigint, seg bigint, ranges array<bigint>").filter(F.size("ranges") > 0)
+    repeats = stored(found.groupBy("anchor", "seg").agg(F.flatten(F.collect_list("ranges")).alias("ranges")), "suffix-repeats")
     release(spark)
 
     discard(needed, shared)

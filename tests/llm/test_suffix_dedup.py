@@ -46,6 +46,19 @@ def test_against_brute_force(spark, seed):
     assert got == brute(texts, 100)
 
 
+def test_hot_anchors_are_split_by_their_sides(spark):
+    texts = corpus(4, 50) + [f"{k:03d}" * 13 + "the same twenty bytes and a few more of them here" + f"{k % 7:03d}" * (10 + k % 9) for k in range(40)]
+    got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in sd.without_repeats(frame(spark, texts), bucket_bytes=4000, hot=2).collect()}
+    assert got == brute(texts, 100)
+
+
+def test_chunks_of_long_texts_hold_the_same_strings():
+    rng = np.random.default_rng(6)
+    texts = [bytes(rng.integers(97, 100, n).astype(np.uint8)) for n in (5000, 99, 0, 700, 1300)]
+    strings = lambda found: sorted((int(h), int(w), int(p), s) for h, w, p, a, b in zip(*found) for s in range(a, b + 1))
+    assert strings(sd.anchored(texts, 100, 20, 512)) == strings(sd.anchored(texts, 100, 20))
+
+
 def test_ends_equal_common_prefixes():
     rng = np.random.default_rng(3)
     for alphabet, n, length in ((2, 60, 5), (3, 300, 9), (200, 400, 3), (1, 50, 20)):
