@@ -6,16 +6,20 @@ planes, each plane is compressed by zstandard by itself, and the segment keeps a
 index of plane sizes by block, so that any block can be read alone. Segments are rows
 that Spark's Parquet writer commits, so a lost executor costs only its own tasks.
 
+Texts go through a table of pieces where the tokenizer's own file shows that blanks part
+its tokens, and whole to the tokenizer where it doesn't.
+
 Nulls: a null text is empty and gives the end id alone; a null ``doc_id`` sorts first.
 Rows with one ``doc_id`` stay apart, ordered by text. An empty table gives no segments.
+Further columns are ignored. A text of any length is encoded by one task, and its ids lie
+in one segment.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
-import sys
-import types
 import zlib
 from collections.abc import Iterator
 
@@ -25,7 +29,7 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chroma_rounds.llm.common import partitions, stored
+from chroma_rounds.llm.common import partitions, parts, stored, worker_cache
 
 END_ID = 1
 BLOCK_IDS = 16_384
@@ -82,6 +86,56 @@ def unpack(n_ids: int, sizes: list[int], body: bytes, planes: str = "bit", block
     return out
 
 
+#: Fixed value: the pattern of tokens (some contractions, letters, single numerals, runs of other signs) that `WordIds` knows to stop at blanks.
+SPLIT = "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"
+
+
+def parted_by_blanks(spec: dict) -> bool:
+    """Whether a tokenizer's file has just the steps that ``WordIds`` takes short cuts through."""
+    steps = (spec.get("normalizer") or {}).get("normalizers") or [{}]
+    cuts = (spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
+    model = spec.get("model") or {}
+    return (
+        [s.get("type") for s in steps] == ["NFC", "Replace", "Lowercase"]
+        and steps[1].get("pattern") == {"Regex": "\\s+"}
+        and steps[1].get("content") == " "
+        and [c.get("type") for c in cuts] == ["Split", "ByteLevel"]
+        and cuts[0].get("pattern") == {"Regex": SPLIT}
+        and (cuts[0].get("behavior"), cuts[0].get("invert")) == ("Removed", True)
+        and (cuts[1].get("add_prefix_space"), cuts[1].get("use_regex")) == (False, False)
+        and model.get("type") == "BPE"
+        and not model.get("dropout")
+        and not any(t["lstrip"] or t["rstrip"] or t["single_word"] or t["normalized"] or re.search("\\s", t["content"]) for t in spec.get("added_tokens") or ())
+    )
+
+
+class WholeTexts:
+    """Ids of texts from the tokenizer alone, whatever its steps are."""
+
+    def __init__(self, path: str, end_id: int):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        from tokenizers import Tokenizer
+
+        self.tokenizer, self.end_id = Tokenizer.from_file(path), end_id
+        self.tokenizer.no_padding()
+        self.tokenizer.no_truncation()
+
+    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """All ids with an end id after each text, and the number of ids by text."""
+        rows = [[*e.ids, self.end_id] for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        return np.fromiter((i for r in rows for i in r), np.uint32), np.array([len(r) for r in rows], np.int64)
+
+
+def text_ids(path: str, end_id: int) -> WordIds | WholeTexts:
+    """The encoder that the tokenizer's file allows for; the worker process keeps it."""
+
+    def make() -> WordIds | WholeTexts:
+        with open(path, encoding="utf-8") as f:
+            return (WordIds if parted_by_blanks(json.load(f)) else WholeTexts)(path, end_id)
+
+    return worker_cache(("text ids", path, end_id), make)
+
+
 class WordIds(dict):
     """Ids of texts by way of their pieces between ASCII blanks, each piece encoded once.
 
@@ -90,20 +144,14 @@ class WordIds(dict):
     worker process keeps the rest for its next tasks.
     """
 
-    @classmethod
-    def of_process(cls, path: str, end_id: int, lower: bool) -> WordIds:
-        """The one of this worker process."""
-        store = sys.modules.setdefault("_word_ids_of_process", types.ModuleType("_word_ids_of_process")).__dict__
-        key = (path, end_id, lower)
-        if key not in store:
-            store[key] = cls(path, end_id, lower)
-        return store[key]
-
-    def __init__(self, path: str, end_id: int, lower: bool = True, kept: int = WORDS_KEPT):
+    def __init__(self, path: str, end_id: int, kept: int = WORDS_KEPT):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.end_id, self.lower, self.kept = Tokenizer.from_file(path), end_id, lower, kept
+        self.tokenizer, self.end_id, self.kept = Tokenizer.from_file(path), end_id, kept
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        # Added tokens are found before anything is lower-cased, so texts that may hold one keep their case.
+        self.added = re.compile("|".join(map(re.escape, added)), re.IGNORECASE) if added else None
         self.new: list[tuple[int, str]] = []
         self.joint: list[tuple[int, int, int]] = []
         self.direct = True
@@ -174,7 +222,7 @@ class WordIds(dict):
             self.shrink()
         parts, words, end = [], np.zeros(len(texts), np.int64), np.zeros(1, np.int64)
         for k, text in enumerate(texts):
-            if self.lower and (text.isascii() or not BEYOND_LATIN.search(text)):
+            if (text.isascii() or not BEYOND_LATIN.search(text)) and not (self.added and self.added.search(text)):
                 text = text.lower()  # noqa: PLW2901
             pieces = text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
             parts += [np.fromiter(map(self.__getitem__, pieces), np.int64, len(pieces)), end]
@@ -190,11 +238,11 @@ class WordIds(dict):
         return ids, np.diff(last, prepend=0)
 
 
-def segment_writer(path: str, end_id: int, lower: bool, planes: str, block_ids: int, segment_ids: int):
+def segment_writer(path: str, end_id: int, planes: str, block_ids: int, segment_ids: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        shard, seq, ids_of = TaskContext.get().partitionId(), 0, WordIds.of_process(path, end_id, lower)
+        shard, seq, ids_of = TaskContext.get().partitionId(), 0, text_ids(path, end_id)
         held: list[tuple] = []
         size = 0
 
@@ -208,8 +256,7 @@ def segment_writer(path: str, end_id: int, lower: bool, planes: str, block_ids:
             return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(row, kinds, strict=True)], names=["shard", "seq", "doc_ids", "counts", "n_ids", "planes", "plane_sizes", "body"])
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for part in parts(batch, "text", rows=512):
                 keys = part.column(0).to_pylist()
                 ids, counts = ids_of.encode(part.column(1).to_pylist())
                 ends = np.cumsum(counts)
@@ -224,17 +271,16 @@ def segment_writer(path: str, end_id: int, lower: bool, planes: str, block_ids:
     return run
 
 
-def write_token_segments(docs: DataFrame, tokenizer_path: str, *, order: list | None = None, end_id: int = END_ID, lower: bool = True, planes: str = "bit", block_ids: int = BLOCK_IDS, segment_ids: int = SEGMENT_IDS) -> DataFrame:
+def write_token_segments(docs: DataFrame, tokenizer_path: str, *, order: list | None = None, end_id: int = END_ID, planes: str = "bit", block_ids: int = BLOCK_IDS, segment_ids: int = SEGMENT_IDS) -> DataFrame:
     """Encodes ``docs(doc_id, text)`` and stores the segments; returns them as read back from the shared folder.
 
     ``order``: columns to write by, ``doc_id`` if not given; documents equal in them are ordered by text.
-    ``lower``: the tokenizer lower-cases all letters, so pieces may be looked up in lower case.
     """
     keys = [F.col(c) for c in order or ["doc_id"]]
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), *[k.alias(f"_k{i}") for i, k in enumerate(keys)])
     names = [f"_k{i}" for i in range(len(keys))]
     dealt = rows.repartitionByRange(partitions(docs.sparkSession), *names).sortWithinPartitions(*names, "text").select("doc_id", "text")
-    return stored(dealt.mapInArrow(segment_writer(tokenizer_path, end_id, lower, planes, block_ids, segment_ids), SEGMENTS), "token-segments")
+    return stored(dealt.mapInArrow(segment_writer(tokenizer_path, end_id, planes, block_ids, segment_ids), SEGMENTS), "token-segments")
 
 
 def segment_starts(segments: DataFrame) -> DataFrame:
