@@ -9,11 +9,13 @@ The labels are of documents, so the lines of a bad document start as bad; after
 fit its lines that look good are relabelled, the most suspicious half of its length
 excepted, and the field is fitted again.
 
-Fitting uses a sample of at most ``max_docs`` labelled documents, taken by a hash of the
-id; scoring covers every text. Nulls and blank texts have one empty line. Rows with a null
+Fitting uses a sample of at most ``max_docs`` labelled documents of ``max_bytes`` of text in
+all, taken by a hash of the id; scoring covers every text. Nulls and blank texts have one empty line. Rows with a null
 ``doc_id`` are scored and never fitted on. Rows of ``labels`` with null quality are
 ignored; an id labelled twice has the larger label. With no labels, or one kind only, all
-scores are that label's share (0.5 without any).
+scores are that label's share (0.5 without any), and ``accepted`` keeps all rows, as nothing
+tells good from bad. Repeated rows each give a row; an empty table gives none. A text of
+any length is scored by one task, in memory in proportion to its length.
 """
 
 from __future__ import annotations
@@ -24,12 +26,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from chroma_rounds.llm.common import fresh_name
+from chroma_rounds.llm.common import fresh_name, parts
 
 MAX_DOCS = 3_000
+MAX_BYTES = 32 << 20
 ACCEPT = 0.7
 CHUNK = 64
 #: u upper case, l lower case or beyond ASCII, d digit, p common punctuation, s other signs, b blank.
@@ -219,11 +222,13 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("long").cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def train_field(docs: DataFrame, labels: DataFrame, *, max_docs: int = MAX_DOCS) -> LineField:
-    """Fits on at most ``max_docs`` labelled documents that aren't held out; only these come to the driver."""
+def train_field(docs: DataFrame, labels: DataFrame, *, max_docs: int = MAX_DOCS, max_bytes: int = MAX_BYTES) -> LineField:
+    """Fits on at most ``max_docs`` labelled documents, of ``max_bytes`` in all, that aren't held out; only these come to the driver."""
     known = labels.select(F.col("doc_id").cast("long").alias("_id"), F.col("quality").cast("int").alias("_y")).filter("_id is not null and _y is not null").filter(~held_out(F.col("_id")))
     sample = known.groupBy("_id").agg(F.max("_y").alias("_y")).orderBy(F.xxhash64("_id"), "_id").limit(max_docs)
-    rows = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").cast("string").alias("_t")).join(F.broadcast(sample), "_id").orderBy("_id", "_t").limit(max_docs).collect()
+    rows = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").cast("string").alias("_t")).join(F.broadcast(sample), "_id").orderBy("_id", "_t").limit(max_docs)
+    total = F.sum(F.coalesce(F.octet_length("_t"), F.lit(0)).cast("long")).over(Window.orderBy(F.xxhash64("_id"), "_id", "_t").rowsBetween(Window.unboundedPreceding, 0))
+    rows = rows.withColumn("_total", total).filter(F.col("_total") <= max_bytes).orderBy("_id", "_t").collect()  # a window over max_docs rows at most
     return fit_field([r["_t"] for r in rows], [int(r["_y"] > 0) for r in rows])
 
 
@@ -232,8 +237,7 @@ def scored(docs: DataFrame, field: LineField, names: tuple[str, str, str] = ("sc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 1024):
-                part = batch.slice(at, 1024)
+            for part in parts(batch, "text"):
                 s, n, bad = field.scores(part.column("text").to_pylist())
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(s, pa.float64()), pa.array(n, pa.int64()), pa.array(bad, pa.int64())], names=[*part.schema.names, *names])
 
@@ -249,6 +253,9 @@ def quality_scores(docs: DataFrame, labels: DataFrame, *, max_docs: int = MAX_DO
 
 
 def accepted(docs: DataFrame, labels: DataFrame, *, max_docs: int = MAX_DOCS, accept: float = ACCEPT) -> DataFrame:
-    """The rows of ``docs`` whose score is at least ``accept``."""
+    """The rows of ``docs`` whose score is at least ``accept``; all of them where no two kinds of labels are given."""
+    field = train_field(docs, labels, max_docs=max_docs)
+    if field.weights is None:
+        return docs
     names = tuple(fresh_name(docs, x) for x in ("_score", "_lines", "_bad"))
-    return scored(docs, train_field(docs, labels, max_docs=max_docs), names).filter(F.col(names[0]) >= accept).drop(*names)
+    return scored(docs, field, names).filter(F.col(names[0]) >= accept).drop(*names)

@@ -54,12 +54,26 @@ def test_stages_against_plain_code(spark, tmp_path):
 
 
 def test_stages_on_odd_tables(spark, tmp_path):
-    odd_frame(spark).drop("n").write.parquet(f"{tmp_path}/documents.parquet")
+    odd_frame(spark).write.parquet(f"{tmp_path}/documents.parquet")
     spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     spark.createDataFrame([(1, "nothing of this")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
-    for _, stage in cp.STAGES[1:4]:
+    for k, (_, stage) in enumerate(cp.STAGES):
         out = stage(spark, docs, str(tmp_path))
-        assert out.columns == docs.columns
         assert 0 < out.count() <= docs.count()
+        if k < 4:
+            assert out.columns == docs.columns
     assert nj.one_of_each(docs).count() == docs.count() - 3
+    assert cp.quality(spark, docs, str(tmp_path)).count() == docs.count()  # no labels: nothing to reject by
+    assert cp.run(spark, str(tmp_path)).count() == docs.count() - 3
+
+
+def test_stages_on_an_empty_table(spark, tmp_path):
+    spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, 1, 0), (2, 0, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    for k, (_, stage) in enumerate(cp.STAGES):
+        out = stage(spark, docs, str(tmp_path))
+        assert out.count() == 0 and (k == 4 or out.columns == docs.columns)
+    assert cp.run(spark, str(tmp_path)).count() == 0
