@@ -22,7 +22,7 @@ def run_static(g: DataGraph, update: Update, coloring: DataFrame | None = None,
 
 
 def run_ordered(g: DataGraph, update: Update, seeds: DataFrame | None = None, coloring: DataFrame | None = None, **options) -> RunResult:
-    """As ``run_chromatic``, with a rank for each update that is that of the serial schedule."""
+    """As ``run_chromatic``, with a rank for each update that is that of the serial schedule, so that ``reducers`` needn't commute."""
     return run_chromatic(g, update, seeds, coloring, ordered=True, **options)
 
 
@@ -79,16 +79,16 @@ def run_locks(g: DataGraph, update: Update, seeds: DataFrame | None = None, *, s
     return run_rounds(g, update, g.vertices if seeds is None else seeds, g.vertices.select("v", F.lit(0).alias("color")), steps_of=steps, **options)
 
 
-def run_sweep_locks(g: DataGraph, update: Update, seeds: DataFrame | None = None, *, max_rounds: int) -> RunResult:
-    """Flags scanned in ascending id; an activated vertex further on still runs in the same sweep."""
+def run_sweep_locks(g: DataGraph, update: Update, seeds: DataFrame | None = None, *, max_rounds: int, carry: str = "same_round") -> RunResult:
+    """Flags scanned in ascending id; an activated vertex further on still runs in the same sweep, or with ``carry="next_round"`` in the next."""
     key = g.vertices.select("v", F.struct("v").alias("p"))
-    return run_live(g, update, g.vertices if seeds is None else seeds, longest_chains(g.conflicts(), key), max_rounds=max_rounds)
+    return run_live(g, update, g.vertices if seeds is None else seeds, longest_chains(g.conflicts(), key), max_rounds=max_rounds, carry=carry)
 
 
-def run_sweep_colors(g: DataGraph, update: Update, seeds: DataFrame | None = None, coloring: DataFrame | None = None, *, max_rounds: int) -> RunResult:
+def run_sweep_colors(g: DataGraph, update: Update, seeds: DataFrame | None = None, coloring: DataFrame | None = None, *, max_rounds: int, carry: str = "same_round") -> RunResult:
     """Flags scanned colour by colour, without locks."""
     coloring = color_graph(g) if coloring is None else coloring
-    return run_live(g, update, g.vertices if seeds is None else seeds, coloring.select("v", F.col("color").alias("step")), max_rounds=max_rounds)
+    return run_live(g, update, g.vertices if seeds is None else seeds, coloring.select("v", F.col("color").alias("step")), max_rounds=max_rounds, carry=carry)
 
 
 def run_peeling(g: DataGraph, update: Update, seeds: DataFrame | None = None, **options) -> RunResult:

@@ -5,37 +5,56 @@ vertices at once from state that earlier steps of the round have written. A vert
 is activated while it waits in a later step of the same round is absorbed; any other goes
 to the next round, once.
 
-State is kept in parts that are stored one by one: a step rewrites the part of its own
-vertices and no other. What comes to the driver is the number of active vertices by step.
+At its start a round gathers its working set: the active vertices with their state, and
+their edges with the state at the other end. Each step then reads that set and what
+earlier steps of the round have written, and writes its own rows. State is a stored base
+with the rows of later rounds on top; they are merged into a new base when they have
+become many. So steps cost what is active, and a round reads edges and state once, in a
+sparse round of a large graph only the blocks that hold what it needs.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-from dataclasses import dataclass
+from collections.abc import Callable, Mapping
+from dataclasses import dataclass, field
 from functools import reduce
+from typing import Any
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from chroma_rounds.functions.dialect import SPARK
 from chroma_rounds.graph import DataGraph
 from chroma_rounds.operators.ordering import positions
-from chroma_rounds.plans.store import stored
+from chroma_rounds.operators.reducers import Reducer, fold
+from chroma_rounds.plans.store import discard, stored
 from chroma_rounds.updates.spec import Update
 
-#: From this share of active vertices on, a flag on every vertex is scanned rather than a set of ids joined.
+#: From this share of active vertices on, edges and state are read whole.
 DENSE = 0.10
-#: Up to so many active vertices, their ids and state are broadcast in a sparse round.
+#: Up to so many active vertices, their ids are broadcast and only the blocks that they need are read.
 FEW = 100_000
+#: About how many vertices a block of stored state and edges holds, and the most blocks there are.
+BLOCK_ROWS = 200_000
+MOST_BLOCKS = 4_096
+#: Rows over the base that are merged into it, as a share of all vertices, and so many rounds' rows at the latest.
+MERGE = 0.25
+MOST_DELTAS = 8
 
 
 @dataclass
 class RunResult:
-    """``state(v, ...)``; ``log(round, step, v[, rank])``, a row an update; ``modes(round, active, mode)``."""
+    """``state(v, ...)``; ``log(round, step, v[, rank])``, a row an update; ``modes(round, active, mode)``.
+
+    ``reads(round, edges, vertices)``: rows of stored edges and state that a round reads.
+    ``reducers``: final values of global variables by name.
+    """
 
     state: DataFrame
     log: DataFrame
     modes: list[tuple[int, int, str]]
+    reads: list[tuple[int, int, int]] = field(default_factory=list)
+    reducers: dict[str, Any] = field(default_factory=dict)
 
 
 def united(parts: list[DataFrame]) -> DataFrame:
@@ -44,12 +63,55 @@ def united(parts: list[DataFrame]) -> DataFrame:
 
 def started(g: DataGraph, update: Update) -> DataFrame:
     """v and start state."""
-    from chroma_rounds.functions.dialect import SPARK
-
     wide = g.vertices.join(g.degrees(), "v")
     return wide.select("v", *[F.expr(e).alias(n) for n, e in update.start(SPARK).items()])
 
 
+class State:
+    """Values of all vertices: a base in blocks, and the rows that later rounds have put over it."""
+
+    def __init__(self, rows: DataFrame, names: list[str], n_rows: int, block_rows: int):
+        self.names, self.n_rows = names, n_rows
+        self.blocks = max(1, min(MOST_BLOCKS, n_rows // block_rows))
+        self.base = self.laid_out(rows)
+        self.sizes = {r["block"]: r["n"] for r in self.base.groupBy("block").agg(F.count("*").alias("n")).collect()} if self.blocks > 1 else {0: n_rows}
+        self.over: list[tuple[DataFrame, int]] = []
+
+    def block(self, key: str) -> Column:
+        return F.pmod(F.xxhash64(key), F.lit(self.blocks)).cast("int")
+
+    def laid_out(self, rows: DataFrame, key: str = "v", label: str = "run-state") -> DataFrame:
+        return stored(rows.withColumn("block", self.block(key)), label, by=["block"] if self.blocks > 1 else None)
+
+    def needed(self, ids: DataFrame, key: str) -> list[int] | None:
+        """The blocks that hold ``ids``; None for all."""
+        return None if self.blocks == 1 else [r["block"] for r in ids.select(self.block(key).alias("block")).distinct().collect()]
+
+    def now(self, blocks: list[int] | None = None) -> DataFrame:
+        """v and its values, of all blocks or of some."""
+        some = lambda df: df if blocks is None else df.filter(F.col("block").isin(blocks))
+        base = some(self.base).select("v", *self.names)
+        if not self.over:
+            return base
+        rows = united([df.select("v", *self.names, F.lit(k).alias("turn")) for k, (df, _) in enumerate(self.over)])
+        rows = some(rows.withColumn("block", self.block("v"))) if blocks is not None else rows
+        late = rows.groupBy("v").agg(F.max_by(F.struct(*self.names), "turn").alias("late")) if len(self.over) > 1 else rows.select("v", F.struct(*self.names).alias("late"))
+        hit = F.col("late").isNotNull()
+        return base.join(late, "v", "left").select("v", *[F.when(hit, F.col(f"late.{n}")).otherwise(F.col(n)).alias(n) for n in self.names])
+
+    def put(self, rows: DataFrame, n: int) -> None:
+        """``rows(v, ...)`` of a round, ``n`` of them, take the place of older ones."""
+        self.over.append((rows.select("v", *[F.col(x).cast(self.base.schema[x].dataType).alias(x) for x in self.names]), n))
+        if len(self.over) >= MOST_DELTAS or sum(k for _, k in self.over) >= MERGE * self.n_rows:
+            old, merged = self.base, self.laid_out(self.now())
+            self.base, self.over = merged, []
+            discard(old)
+
+    def read(self, blocks: list[int] | None) -> int:
+        own = self.n_rows if blocks is None else sum(self.sizes.get(b, 0) for b in blocks)
+        return own + sum(n for _, n in self.over)
+
+
 def run_rounds(
     g: DataGraph,
     update: Update,
@@ -64,81 +126,105 @@ def run_rounds(
     ordered: bool = False,
     steps_of: Callable[[DataFrame, int], DataFrame] | None = None,
     old_state: bool = False,
+    reducers: Mapping[str, tuple[str, Reducer]] | None = None,
+    drawn: int = 1,
+    block_rows: int = BLOCK_ROWS,
 ) -> RunResult:
     """Runs ``update`` from ``seeds(v)`` until nothing is active or a budget is spent.
 
-    ``coloring(v, color)`` parts the state and gives the steps; with ``steps_of``, which
-    gets the active set and the round, each round has steps of its own. ``static``: all
-    seeds run in every round. ``ordered``: updates carry ranks, equal in every run, and the
-    next round's order within a step follows the first activation. ``old_state``: steps
-    see the state of the round's start.
+    ``coloring(v, color)`` gives the steps; with ``steps_of``, which gets the active set and
+    the round, each round has steps of its own. ``static``: all seeds run in every round.
+    ``ordered``: updates carry ranks, equal in every run, and the next round's order within
+    a step follows the first activation. ``old_state``: steps see the state of the round's
+    start. ``activation``: ``bitmap`` reads state whole, ``bags`` by what is active, and
+    ``hybrid`` goes by ``density``.
+
+    ``reducers``: name -> formula over ``v``, ``round``, old (``o_x``) and new state of an
+    update, and the reducer that its values are merged by: in rank order in ordered runs,
+    else in an order drawn for ``drawn``, as workers would happen to come.
     """
     spark = g.vertices.sparkSession
+    names = update.state()
     colors = stored(coloring.select("v", F.col("color").cast("int").alias("color")), "run-colors")
-    sizes = {r["color"]: r["n"] for r in colors.groupBy("color").agg(F.count("*").alias("n")).collect()}
-    n_all = sum(sizes.values())
-    ends = g.edges.join(colors.select(F.col("v").alias("src"), F.col("color").alias("scolor")), "src")
-    edges = stored(ends.select("src", "dst", "w", "scolor"), "run-edges", by=["scolor"])
-    start = stored(started(g, update).join(colors, "v").withColumns({"round": F.lit(-1), "changed": F.lit(False)}), "run-state", by=["color"])
-    parts = {k: start.filter(F.col("color") == k) for k in sizes}
+    n_all = colors.count()
+    state = State(started(g, update).join(colors.select("v"), "v", "left_semi"), names, n_all, block_rows)
+    edges = state.laid_out(g.edges.select("src", "dst", "w"), "src", "run-edges")
+    n_edges = {r["block"]: r["n"] for r in edges.groupBy("block").agg(F.count("*").alias("n")).collect()}
+    values = {k: None for k in reducers or {}}
 
     active = seeds.select("v").distinct().join(colors, "v").withColumn("step", F.col("color"))
     active = positions(active, ["v"], "pos") if ordered else active.withColumn("pos", F.lit(0).cast("long"))
-    active = stored(active.withColumn("prio", F.lit(-1).cast("long")), "run-active")
-    seeds_of_all = active
-    logs, modes, done, r = [], [], 0, 0
+    active = active.withColumn("prio", F.lit(-1).cast("long"))
+    seeds_of_all = active = stored(active, "run-active") if static else active
+    logs, modes, reads, done, r, used = [], [], [], 0, 0, []
     while max_rounds is None or r < max_rounds:
         if steps_of is not None:
-            active = stored(active.drop("step").join(steps_of(active, r), "v"), "run-active")
+            active = stored(active, "run-active")
+            active = active.drop("step").join(steps_of(active, r), "v")
+        if ordered:
+            active = positions(active, ["step", "prio", "pos"] if steps_of is None else ["prio", "pos"], "rank").withColumn("rank", F.col("rank") + done)
+        else:
+            active = active.withColumn("rank", F.lit(None).cast("long"))
+        active = stored(active.select("v", "color", "step", "rank"), "run-active")
+        discard(*used)
         counts = {x["step"]: x["n"] for x in active.groupBy("step").agg(F.count("*").alias("n")).collect()}
         total = sum(counts.values())
         if not total:
             break
         dense = activation == "bitmap" or activation == "hybrid" and total >= density * n_all
         modes.append((r, total, "bitmap" if dense else "bags"))
-        if ordered:
-            active = stored(positions(active, ["step", "prio", "pos"] if steps_of is None else ["prio", "pos"], "rank").withColumn("rank", F.col("rank") + done), "run-active")
-        else:
-            active = active.withColumn("rank", F.lit(None).cast("long"))
-        at_start = dict(parts)
+        few = not dense and total <= FEW
+        ids = F.broadcast(active) if few else active
+        blocks = state.needed(active, "v") if few else None
+        own = stored(state.now(blocks).select("v", *[F.col(n).alias(f"o_{n}") for n in names]).join(ids, "v").sortWithinPartitions("step"), "run-own")
+        near = edges if blocks is None else edges.filter(F.col("block").isin(blocks))
+        near = near.select(F.col("src").alias("v"), F.col("dst").alias("u"), "w").join(ids.select("v", "step"), "v")
+        waits = active.select(F.col("v").alias("u"), F.col("step").alias("ustep"))
+        near = near.join(F.broadcast(waits) if few else waits, "u", "left")
+        far = None
+        if few and state.blocks > 1:
+            near = stored(near, "run-near")
+            far = state.needed(near, "u")
+        reads.append((r, sum(n for b, n in n_edges.items() if blocks is None or b in blocks), state.read(blocks) + state.read(far)))
+        pairs = stored(near.join(state.now(far).select(F.col("v").alias("u"), *[F.col(n).alias(f"n_{n}") for n in names]), "u").sortWithinPartitions("step"), "run-pairs")
+        news: list[DataFrame] = []
+        ran = 0
         for step in sorted(counts):
-            mine = active.filter(F.col("step") == step)
-            if max_updates is not None and done + counts[step] > max_updates:
-                mine = stored(mine.orderBy("rank", "v").limit(max_updates - done), "run-last")
-                active = active.filter(F.col("step") < step).unionByName(mine)
-                counts = {**{s: n for s, n in counts.items() if s < step}, step: max_updates - done}
-            seen = united(list((at_start if old_state else parts).values()))
-            touched = [step] if steps_of is None else [x["color"] for x in mine.select("color").distinct().collect()]
-            for part in touched:
-                own = parts[part]
-                here = mine if steps_of is None else mine.filter(F.col("color") == part)
-                whole = dense and steps_of is None and counts[step] == sizes[part]
-                few = not dense and counts[step] <= FEW
-                new = update.new_rows(here, edges.filter(F.col("scolor") == part), seen, own, r, everyone=whole, few=few)
-                names = update.state()
-                fresh = new.select("v", *[F.col(n).alias(f"f_{n}") for n in names], F.col("changed").alias("f_changed"))
-                hit = F.col("f_changed").isNotNull()
-                kept = own.join(fresh, "v", "left").select("v", *[F.when(hit, F.col(f"f_{n}")).otherwise(F.col(n)).cast(own.schema[n].dataType).alias(n) for n in names], "color", F.when(hit, F.lit(r)).otherwise(F.col("round")).alias("round"), F.when(hit, F.col("f_changed")).otherwise(F.col("changed")).alias("changed"))
-                parts[part] = stored(kept, "run-state")
-            done += counts[step]
+            mine = own.filter(F.col("step") == step)
+            n = counts[step]
+            if max_updates is not None and done + n > max_updates:
+                n = max_updates - done
+                mine = stored(mine.orderBy("rank", "v").limit(n), "run-last")
+                own = own.filter(F.col("step") < step).unionByName(mine)
+            got = pairs.filter(F.col("step") == step).join(mine.select("v", *[f"o_{x}" for x in names]), "v") if n < counts[step] or update.reads_own() else pairs.filter(F.col("step") == step)
+            if news and not old_state:
+                late = united(news).select(F.col("v").alias("u"), F.struct(*names).alias("late"))
+                got = got.join(F.broadcast(late) if few else late, "u", "left")
+                got = got.withColumns({f"n_{x}": F.when(F.col("late").isNotNull(), F.col(f"late.{x}")).otherwise(F.col(f"n_{x}")) for x in names})
+            news.append(stored(update.applied(mine, got, r).join(mine.select("v", "step", "rank"), "v"), "run-new"))
+            done, ran = done + n, ran + n
             if max_updates is not None and done >= max_updates:
                 break
-        logs.append(active.select(F.lit(r).alias("round"), "step", "v", "rank"))
+        fresh = united(news)
+        for name, (formula, reducer) in (reducers or {}).items():
+            order = F.col("rank") if ordered else F.concat_ws(":", "step", F.md5(F.concat_ws(":", F.lit(drawn).cast("string"), F.lit(r).cast("string"), F.col("v").cast("string"))))
+            rows = fresh.join(own.select("v", *[f"o_{x}" for x in names]), "v").withColumns({"round": F.lit(r), "_order": order})
+            value = fold(rows, "_order", F.expr(formula), reducer)
+            values[name] = value if values[name] is None else reducer.join(values[name], value)
+        logs.append(own.select(F.lit(r).alias("round"), "step", "v", "rank"))
+        state.put(fresh, ran)
         r += 1
         if max_updates is not None and done >= max_updates:
             break
-        active = seeds_of_all if static else stored(next_active(united(list(parts.values())).filter((F.col("round") == r - 1) & F.col("changed")).select("v"), active, edges, colors, ordered), "run-active")
-    state = united(list(parts.values())).select("v", *update.state())
+        active = seeds_of_all if static else next_active(fresh.filter("changed").select("v", "rank"), pairs, colors, ordered)
+        used = [pairs, near] if far is not None else [pairs]
     log = united(logs) if logs else spark.createDataFrame([], "round int, step int, v bigint, rank bigint")
-    return RunResult(state, log, modes)
+    return RunResult(state.now(), log, modes, reads, values)
 
 
-def next_active(changed: DataFrame, active: DataFrame, edges: DataFrame, colors: DataFrame, ordered: bool) -> DataFrame:
+def next_active(changed: DataFrame, pairs: DataFrame, colors: DataFrame, ordered: bool) -> DataFrame:
     """Neighbours of the changed vertices, without those that were waiting in a later step when they were activated."""
-    by = changed.join(active.select("v", F.col("step").alias("by_step"), "rank"), "v")
-    sent = by.join(edges.select(F.col("src").alias("v"), "dst"), "v").select(F.col("dst").alias("v"), F.col("v").alias("by"), "by_step", "rank")
-    waiting = active.select("v", F.col("step").alias("own_step"))
-    sent = sent.join(waiting, "v", "left").filter("own_step is null or own_step <= by_step")
+    sent = changed.join(pairs.select("v", "u", "step", "ustep"), "v").filter("ustep is null or ustep <= step").select(F.col("u").alias("v"), "rank")
     if not ordered:
         got = sent.select("v").distinct().select("v", F.lit(0).cast("long").alias("prio"), F.lit(0).cast("long").alias("pos"))
     else:
@@ -147,8 +233,12 @@ def next_active(changed: DataFrame, active: DataFrame, edges: DataFrame, colors:
     return got.join(colors, "v").withColumn("step", F.col("color")).select("v", "color", "step", "pos", "prio")
 
 
-def run_live(g: DataGraph, update: Update, seeds: DataFrame, steps: DataFrame, *, max_rounds: int) -> RunResult:
-    """Sweeps over ``steps(v, step)`` with one flag a vertex: whoever has its flag set when its step comes runs, even if it was set in this sweep."""
+def run_live(g: DataGraph, update: Update, seeds: DataFrame, steps: DataFrame, *, max_rounds: int, carry: str = "same_round") -> RunResult:
+    """Sweeps over ``steps(v, step)`` with one flag a vertex: whoever has its flag set when its step comes runs.
+
+    ``carry``: a flag that is set during a sweep counts in this sweep, or, for
+    ``next_round``, in the next one only.
+    """
     spark = g.vertices.sparkSession
     edges = stored(g.edges, "sweep-edges")
     steps = stored(steps.select("v", F.col("step").cast("int").alias("step")), "sweep-steps")
@@ -161,15 +251,25 @@ def run_live(g: DataGraph, update: Update, seeds: DataFrame, steps: DataFrame, *
         if not before:
             break
         modes.append((r, before, "flags"))
+        later = []
         for step in order:
             mine = flags.filter(F.col("step") == step)
             if mine.isEmpty():
                 continue
-            new = stored(update.new_rows(mine, edges, state, state, r), "sweep-new")
+            own = state.select("v", *[F.col(n).alias(f"o_{n}") for n in names]).join(mine.select("v"), "v")
+            near = own.select("v", *([f"o_{n}" for n in names] if update.reads_own() else [])).join(edges.select(F.col("src").alias("v"), F.col("dst").alias("u"), "w"), "v")
+            new = stored(update.applied(own, near.join(state.select(F.col("v").alias("u"), *[F.col(n).alias(f"n_{n}") for n in names]), "u"), r), "sweep-new")
             logs.append(stored(mine.select(F.lit(r).alias("round"), "step", "v", F.lit(None).cast("long").alias("rank")), "sweep-log"))
             fresh = new.select("v", *[F.col(n).alias(f"f_{n}") for n in names], F.lit(True).alias("hit"))
             state = stored(state.join(fresh, "v", "left").select("v", *[F.when(F.col("hit"), F.col(f"f_{n}")).otherwise(F.col(n)).cast(state.schema[n].dataType).alias(n) for n in names]), "sweep-state")
             told = new.filter("changed").select("v").join(edges.select(F.col("src").alias("v"), "dst"), "v").select(F.col("dst").alias("v")).join(steps, "v")
-            flags = stored(flags.filter(F.col("step") != step).unionByName(told).distinct(), "sweep-flags")
+            rest = flags.filter(F.col("step") != step)
+            if carry == "next_round":
+                later.append(stored(told, "sweep-flags"))
+                flags = rest
+            else:
+                flags = stored(rest.unionByName(told).distinct(), "sweep-flags")
+        if later:
+            flags = stored(united([flags, *later]).distinct(), "sweep-flags")
     log = united(logs) if logs else spark.createDataFrame([], "round int, step int, v bigint, rank bigint")
     return RunResult(state, log, modes)

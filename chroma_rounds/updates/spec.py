@@ -36,19 +36,14 @@ class Update:
     def state(self) -> list[str]:
         return list(self.start(SPARK))
 
-    def new_rows(self, mine: DataFrame, edges: DataFrame, state: DataFrame, own: DataFrame, round_: int, *, everyone: bool = False, few: bool = False) -> DataFrame:
-        """v, new state and ``changed`` of the vertices in ``mine(v)``; only their edges and their neighbours' state are joined.
+    def reads_own(self) -> bool:
+        """Whether what it gathers depends on the own state."""
+        return any("o_" in e for e in self.gather(SPARK).values())
 
-        ``everyone``: they are all of ``own``, so no ids are joined. ``few``: their counted
-        number allows a broadcast, so edges and state are scanned where they are.
-        """
+    def applied(self, own: DataFrame, pairs: DataFrame, round_: int) -> DataFrame:
+        """v, new state and ``changed`` of the vertices in ``own(v, o_x)``, from ``pairs(v, u, w, n_x)`` with their neighbours."""
         names = self.state()
-        ids = mine.select("v")
-        act = own if everyone else own.join(F.broadcast(ids) if few else ids, "v")
-        act = act.select("v", *[F.col(n).alias(f"o_{n}") for n in names])
-        near = state.select(F.col("v").alias("u"), *[F.col(n).alias(f"n_{n}") for n in names])
-        pairs = (F.broadcast(act) if few else act).join(edges.select(F.col("src").alias("v"), F.col("dst").alias("u"), "w"), "v").join(near, "u")
         got = pairs.groupBy("v").agg(*[F.expr(e).alias(n) for n, e in self.gather(SPARK).items()])
-        rows = act.join(got, "v", "left").withColumn("round", F.lit(round_))
+        rows = own.select("v", *[f"o_{n}" for n in names]).join(got, "v", "left").withColumn("round", F.lit(round_))
         rows = rows.select("v", *[f"o_{n}" for n in names], *[F.expr(e).alias(n) for n, e in self.apply(SPARK).items()])
         return rows.select("v", *names, F.expr(self.changed(SPARK)).alias("changed"))

@@ -81,3 +81,59 @@ def test_sweep_updates_in_the_same_sweep(six, color):
 def test_budget_and_modes(six, color):
     res = kinds.run_chromatic(six, UPDATE, None, color, max_updates=4)
     assert res.log.count() == 4 and res.modes[0] == (0, 6, "bitmap")
+
+
+def test_blocks_give_the_same_run_and_sparse_rounds_read_few_rows(spark):
+    n = 60
+    chain = from_pairs(spark.createDataFrame([(i, i + 1) for i in range(n - 1)], "src long, dst long").withColumn("w", F.lit(1)))
+    color = chain.vertices.select("v", F.pmod("v", F.lit(2)).cast("int").alias("color"))
+    seeds = spark.createDataFrame([(3,)], "v long")
+    update = replace(apps.min_label(), start=lambda q: {"x": "case when v = 3 then 0 when v = 2 then 1 else 7 end"})
+    runs = [kinds.run_ordered(chain, update, seeds, color, max_rounds=3, block_rows=k) for k in (2, 1000)]
+    a, b = ({r["v"]: r["x"] for r in x.state.collect()} for x in runs)
+    assert a == b
+    assert sorted(map(tuple, runs[0].log.collect())) == sorted(map(tuple, runs[1].log.collect()))
+    assert all(e == 2 * (n - 1) for _, e, _ in runs[1].reads)
+    assert all(e < (n - 1) / 2 and v < n / 2 for _, e, v in runs[0].reads[:1])
+
+
+def test_rounds_are_merged_into_the_base(spark, six, color):
+    from chroma_rounds.schedulers import rounds
+
+    old, rounds.MERGE = rounds.MERGE, 1000
+    many = kinds.run_static(six, apps.mean_probe(), color, rounds=4).state.collect()
+    rounds.MERGE = 0
+    each = kinds.run_static(six, apps.mean_probe(), color, rounds=4).state.collect()
+    rounds.MERGE = old
+    assert sorted(map(tuple, many)) == sorted(map(tuple, each))
+
+
+def test_globals_in_rank_order(spark, six, color):
+    from chroma_rounds.operators import reducers
+
+    value = "cast(v as string) || ','"
+    got = [kinds.run_ordered(six, UPDATE, spark.createDataFrame([(5,)], "v long"), color, reducers={"order": (value, reducers.text()), "sum": ("x", reducers.add()), "map": ("v", reducers.affine())}) for _ in range(2)]
+    assert got[0].reducers == got[1].reducers
+    assert got[0].reducers["order"] == "5,3,4,6,2,5,1,2,3,4," and got[0].reducers["sum"] == sum(reducers_sum(got[0], UPDATE, six))
+    pair = [1, 0]
+    for v in (5, 3, 4, 6, 2, 5, 1, 2, 3, 4):
+        pair = reducers.affine().join(pair, [v % 97 + 2, v % 89])
+    assert got[0].reducers["map"] == pair
+    loose = {kinds.run_chromatic(six, UPDATE, None, color, reducers={"order": (value, reducers.text())}, drawn=k).reducers["order"] for k in (1, 2, 3)}
+    assert len(loose) > 1
+
+
+def reducers_sum(res, update, g):
+    """The values that the updates of a log write, one at a time."""
+    near = {v: [b for a, b in PAIRS if a == v] + [a for a, b in PAIRS if b == v] for v in range(1, 7)}
+    x = dict(START)
+    for r in sorted(res.log.collect(), key=lambda r: r["rank"]):
+        x[r["v"]] = min([x[r["v"]], *(x[u] for u in near[r["v"]])])
+        yield x[r["v"]]
+
+
+def test_flags_that_wait_for_the_next_sweep(spark, six, color):
+    seeds = spark.createDataFrame([(5,)], "v long")
+    runs = [kinds.run_sweep_colors(six, UPDATE, seeds, color, max_rounds=9, carry=c) for c in ("same_round", "next_round")]
+    assert len(order(runs[0])[0]) > len(order(runs[1])[0]) == 1
+    assert {r["x"] for x in runs for r in x.state.collect()} == {0}
