@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -75,8 +76,49 @@ def als_error(g: DataGraph, state: DataFrame) -> float:
     return g.edges.filter("src % 2 = 0").join(a, "src").join(b, "dst").agg(F.sqrt(F.avg(miss * miss))).head()[0]
 
 
+@dataclass
+class Triplet:
+    """A singular value, its vectors ``left(v, x)`` and ``right(v, x)``, and how far they are from settled, over the value."""
+
+    sigma: float
+    left: DataFrame
+    right: DataFrame
+    residual: float
+
+
+def singular_triplets(g: DataGraph, count: int = 1, sweeps: int = 12) -> list[Triplet]:
+    """The largest singular values of the matrix of weights, even ids by odd ids: power iteration with a global norm each half sweep; found triplets are taken out of the next."""
+    from chroma_rounds.plans.store import stored
+
+    entries = stored(g.edges.filter("src % 2 = 0").select("src", "dst", "w"), "singular-entries")
+    found: list[Triplet] = []
+
+    def times(x: DataFrame, side: str, other: str) -> tuple[DataFrame, float]:
+        """The matrix times a vector of one side, without what found triplets explain, scaled to length 1, and its length."""
+        y = entries.join(x.withColumnRenamed("v", side), side).groupBy(F.col(other).alias("v")).agg(F.sum(F.col("w") * F.col("x")).alias("x"))
+        for t in found:
+            inner, outer = (t.right, t.left) if side == "dst" else (t.left, t.right)
+            share = inner.join(x.withColumnRenamed("x", "y"), "v").agg(F.sum(F.col("x") * F.col("y"))).head()[0] or 0.0
+            y = y.join(outer.withColumnRenamed("x", "o"), "v").select("v", (F.col("x") - t.sigma * share * F.col("o")).alias("x"))
+        y = stored(y, "singular-vector")
+        norm = y.agg(F.sqrt(F.sum(F.col("x") * F.col("x")))).head()[0] or 0.0
+        return y.select("v", (F.col("x") / (norm or 1.0)).alias("x")), norm
+
+    for _ in range(count):
+        right, _ = times(g.vertices.filter("v % 2 = 0").select("v", (1.0 + F.col("v") % 7 / 10.0).alias("x")), "src", "dst")
+        left, sigma = right, 0.0
+        for _ in range(sweeps):
+            left, _ = times(right, "dst", "src")
+            right, sigma = times(left, "src", "dst")
+        again, _ = times(right, "dst", "src")
+        gap = again.withColumnRenamed("x", "y").join(left, "v").agg(F.sqrt(F.sum((F.col("x") - F.col("y")) ** 2))).head()[0] or 0.0
+        found.append(Triplet(sigma, left, right, gap))
+    return found
+
+
 def compared(g: DataGraph, update: Update, color: DataFrame, rounds: int, which: tuple[str, ...], static: bool = False) -> DataFrame:
-    """scheduler, rounds, updates, work, locks, steps: one row a scheduler on the same start; ``static``: all vertices in each round."""
+    """scheduler, rounds, updates, work, locks, steps, vertices, edges, colors: one row a scheduler on the same start; ``static``: all vertices in each round."""
+    shape = (g.vertices.count(), g.edges.count(), color.agg(F.countDistinct("color")).head()[0])
     run = {
         "chromatic": lambda: kinds.run_chromatic(g, update, None, color, max_rounds=rounds, static=static),
         "ordered": lambda: kinds.run_ordered(g, update, None, color, max_rounds=rounds, static=static),
@@ -89,7 +131,7 @@ def compared(g: DataGraph, update: Update, color: DataFrame, rounds: int, which:
     for name in which:
         log = run[name]().log
         steps = log.select("round", "step").distinct().agg(F.count("*").alias("steps"))
-        row = costs.totals(log, g).crossJoin(steps).select(F.lit(name).alias("scheduler"), "rounds", "updates", "work", F.when(F.lit("lock" in name), F.col("work")).otherwise(0).alias("locks"), "steps")
+        row = costs.totals(log, g).crossJoin(steps).select(F.lit(name).alias("scheduler"), "rounds", "updates", "work", F.when(F.lit("lock" in name), F.col("work")).otherwise(0).alias("locks"), "steps", *[F.lit(x).alias(n) for x, n in zip(shape, ("vertices", "edges", "colors"), strict=True)])
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -108,24 +150,36 @@ def halves(g: DataGraph) -> DataFrame:
     return coloring.bipartite_color(g, F.pmod("v", F.lit(2)))
 
 
+def applications_of(s: SparkSession, d: str) -> list[tuple[str, DataGraph, Update, DataFrame]]:
+    """Name, graph, update and colouring of the applications that the schedulers are compared on."""
+    made = []
+    for name, graph, update in (("rank", "page_link", apps.rank()), ("rank_dense", "user_event", apps.rank()), ("als", "user_event", apps.als_rank_one()), ("labels", "conv_chain", apps.min_label())):
+        g = table_graph(s, d, graph)
+        made.append((name, g, update, halves(g) if graph != "conv_chain" else coloring.bipartite_color(g, F.expr("v % 1000 % 2"))))
+    g = from_pairs(spark_sql(s, d, grid2d)).with_state(o="v * 7 % 4")
+    return [*made, ("denoise", g, apps.icm(), coloring.bipartite_color(g, F.expr("(v div 30 + v % 30) % 2")))]
+
+
 def seven_applications(s: SparkSession, d: str) -> DataFrame:
-    """Dynamic applications under four schedulers: ranks and factors on table graphs."""
+    """Dynamic applications under the schedulers, two rounds each; messages of factor graphs have a run of their own."""
     out = None
-    for name, graph, update in (("rank", "page_link", apps.rank()), ("als", "user_event", apps.als_rank_one()), ("labels", "user_event", apps.min_label())):
-        g = table_graph(s, d, graph)
-        rows = compared(g, update, halves(g), 2, ("chromatic", "ordered", "locks")).withColumn("application", F.lit(name))
+    for name, g, update, color in applications_of(s, d):
+        rows = compared(g, update, color, 2, ("chromatic", "ordered", "locks")).withColumn("application", F.lit(name))
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
-def twelve_graphs(s: SparkSession, d: str) -> DataFrame:
-    """Ranks with a budget of updates on generated graphs: colours, vertices and updates of each."""
+def twelve_graphs(s: SparkSession, d: str, factor: int = 1) -> DataFrame:
+    """Ranks with a budget of ``factor`` updates a vertex, six table graphs and six generated ones: vertices, edges, colours, updates and work of each."""
     out = None
-    for name in ("grid2d", "banded_mesh"):
-        g = from_pairs(spark_sql(s, d, GENERATED[name]))
-        color = coloring.color_graph(g, "random") if name != "grid2d" else coloring.bipartite_color(g, F.expr("(v div 30 + v % 30) % 2"))
-        run = kinds.run_chromatic(g, apps.rank(), None, color, max_updates=g.vertices.count())
-        row = run.log.agg(F.count("*").alias("updates")).crossJoin(color.agg(F.countDistinct("color").alias("colors"), F.count("*").alias("vertices"))).select(F.lit(name).alias("graph"), "vertices", (F.col("colors") > 1).alias("colored"), "updates")
+    made = {n: (lambda n=n: table_graph(s, d, n)) for n in ("copart", "copart2", "cust_part", "supp_part", "page_link", "page_colink")}
+    made |= {n: (lambda n=n: from_pairs(spark_sql(s, d, GENERATED[n]))) for n in GENERATED if n != "banded_mesh"}
+    for name, make in made.items():
+        g = make()
+        color = halves(g) if name in ("cust_part", "supp_part", "page_link") else coloring.color_graph(g, "id" if name.startswith("grid") else "lf")
+        n = g.vertices.count()
+        run = kinds.run_chromatic(g, apps.rank(), None, color, max_updates=factor * n)
+        row = costs.totals(run.log, g).crossJoin(color.agg(F.countDistinct("color").alias("colors"))).select(F.lit(name).alias("graph"), F.lit(n).alias("vertices"), F.lit(g.edges.count()).alias("edges"), "updates", "work", (F.col("colors") > 1).alias("colored"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -137,15 +191,16 @@ def all_active(s: SparkSession, d: str) -> DataFrame:
 
 
 def densities(s: SparkSession, d: str) -> DataFrame:
-    """Share of seeds drawn by md5 and what a first round scans: bags, or a flag on each vertex."""
-    g = from_pairs(spark_sql(s, d, grid2d))
+    """One round from seeds drawn by md5 on the image: what ran, and whether bags or a flag on each vertex served it."""
+    g = table_graph(s, d, "emb_grid")
+    color = coloring.bipartite_color(g, F.expr("(v div 64 + v % 64) % 2"))
     n = g.vertices.count()
     draw = F.expr("cast(conv(substring(md5(concat('seed:', cast(v as string))), 1, 8), 16, 10) as bigint) % 100")
-    rows = None
+    rows = []
     for share in (1, 5, 10, 50, 80, 100):
-        row = g.vertices.filter(draw < share).agg(F.count("*").alias("active")).select(F.lit(share).alias("percent"), "active", F.lit(n).alias("flags"), F.when(F.col("active") >= 0.1 * n, "bitmap").otherwise("bags").alias("mode"))
-        rows = row if rows is None else rows.unionByName(row)
-    return rows
+        run = kinds.run_chromatic(g, apps.min_label(), g.vertices.filter(draw < share), color, max_rounds=1)
+        rows += [(share, active, n, mode, run.log.count()) for _, active, mode in run.modes]
+    return s.createDataFrame(rows, "percent int, active long, flags long, mode string, updates long")
 
 
 def color_sweep(s: SparkSession, d: str) -> DataFrame:
@@ -154,9 +209,12 @@ def color_sweep(s: SparkSession, d: str) -> DataFrame:
     color = coloring.bipartite_color(g, F.expr("(v div 30 + v % 30) % 2"))
     n, work, delta = g.vertices.count(), g.vertices.count() + g.edges.count(), g.degrees().agg(F.max("deg")).head()[0]
     rows = None
-    for chi in (2, 4, 8, 16):
-        sizes = coloring.split_colors(color, chi).groupBy("color").agg(F.count("*").alias("n"))
-        row = sizes.agg(F.count("*").alias("colors"), F.sum("n").alias("vertices"), F.sum(1 + costs.lg(F.col("n")) + costs.lg(F.lit(float(delta)))).alias("span")).select("colors", "vertices", F.lit(work).alias("work"), (F.lit(work) / F.col("span")).alias("parallelism"))
+    for chi in (2, 4, 8, 16, 32, 64, 256):
+        split = coloring.split_colors(color, chi)
+        sizes = split.groupBy("color").agg(F.count("*").alias("n"))
+        # Run up to 8 colours; beyond, the model alone.
+        steps = kinds.run_static(g, apps.mean_probe(), split, rounds=1).log.agg(F.countDistinct("step")).head()[0] if chi <= 8 else None
+        row = sizes.agg(F.count("*").alias("colors"), F.sum("n").alias("vertices"), F.sum(1 + costs.lg(F.col("n")) + costs.lg(F.lit(float(delta)))).alias("span")).select("colors", "vertices", F.lit(work).alias("work"), (F.lit(work) / F.col("span")).alias("parallelism"), F.lit(steps).cast("long").alias("steps_run"))
         rows = row if rows is None else rows.unionByName(row)
     assert n
     return rows
@@ -176,10 +234,14 @@ def register(put: Callable) -> None:
     from chroma_rounds.sources.tables import both_ways, duck_sql
 
     put("experiment_seven_applications", seven_applications)
-    put("experiment_twelve_graphs", twelve_graphs, f"select name as graph, n as vertices, true as colored, n as updates from (select 'grid2d' as name, count(distinct src) as n from ({both_ways(duck_sql(GENERATED['grid2d']))}) a union all select 'banded_mesh', count(distinct src) from ({both_ways(duck_sql(GENERATED['banded_mesh']))}) b) t")
+    from chroma_rounds.sources.tables import PAIRS
+
+    each = {n: both_ways(duck_sql(PAIRS[n])) for n in ("copart", "copart2", "cust_part", "supp_part", "page_link", "page_colink")} | {n: both_ways(duck_sql(m)) for n, m in GENERATED.items() if n != "banded_mesh"}
+    # A budget of one update a vertex is the first round whole, so work is all vertices and all edges.
+    put("experiment_twelve_graphs", twelve_graphs, " union all ".join(f"select '{n}' as graph, count(distinct src) as vertices, count(*) as edges, count(distinct src) as updates, cast(count(distinct src) + count(*) as bigint) as work, true as colored from ({e}) e" for n, e in each.items()))
     n = "(select count(distinct 2 * user_id) + count(distinct event_type) from events)"
     put("experiment_all_active", all_active, f"select scheduler, cast(2 as bigint) as rounds, 2 * {n} as updates from (values ('chromatic'), ('ordered'), ('sweep_colors'), ('locks')) t(scheduler)")
-    put("experiment_densities", densities, f"with v as (select distinct src as v from ({both_ways(duck_sql(grid2d))}) e) select p as percent, count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) as active, count(*) as flags, case when count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) >= 0.1 * count(*) then 'bitmap' else 'bags' end as mode from v, (values (1), (5), (10), (50), (80), (100)) t(p) group by p")
+    put("experiment_densities", densities, f"with v as (select distinct src as v from ({both_ways(duck_sql(PAIRS['emb_grid']))}) e) select p as percent, count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) as active, count(*) as flags, case when count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) >= 0.1 * count(*) then 'bitmap' else 'bags' end as mode, count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) as updates from v, (values (1), (5), (10), (50), (80), (100)) t(p) group by p")
     put("experiment_color_sweep", color_sweep)
     edges = both_ways(duck_sql(lambda q: power_law(q, 200, 800)))
     put("experiment_static_and_dynamic", static_and_dynamic, f"select cast(sum(updates) as bigint) as dynamic, count(*) * (select count(distinct src) from ({edges}) e) as static, 2 * sum(updates) < count(*) * (select count(distinct src) from ({edges}) e) as less_than_half from ({run_sql(edges, apps.rank(20_000_000), 'select distinct src as v, 0 as color from e', max_rounds=12, want='counts')}) c")

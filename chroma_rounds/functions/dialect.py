@@ -22,6 +22,13 @@ class SparkSql:
         """32 bits of the md5 of a text."""
         return f"cast(conv(substring(md5({text}), 1, 8), 16, 10) as bigint)"
 
+    def wide(self, text: str) -> str:
+        """60 bits of the md5 of a text, for ids."""
+        return f"cast(conv(substring(md5({text}), 1, 15), 16, 10) as bigint)"
+
+    def at(self, array: str, k: int) -> str:
+        return f"{array}[{k}]"
+
     def words(self, *parts: str) -> str:
         return "concat_ws(':', " + ", ".join(f"cast({p} as string)" for p in parts) + ")"
 
@@ -39,6 +46,12 @@ class DuckSql:
     def draw(self, text: str) -> str:
         return f"cast('0x' || substring(md5({text}), 1, 8) as bigint)"
 
+    def wide(self, text: str) -> str:
+        return f"cast('0x' || substring(md5({text}), 1, 15) as bigint)"
+
+    def at(self, array: str, k: int) -> str:
+        return f"{array}[{k + 1}]"
+
     def words(self, *parts: str) -> str:
         return "concat_ws(':', " + ", ".join(f"cast({p} as varchar)" for p in parts) + ")"
 

@@ -15,9 +15,10 @@ from chroma_rounds.plans.recursion import color_sql, run_sql
 from chroma_rounds.schedulers import kinds
 from chroma_rounds.schedulers.rounds import RunResult
 from chroma_rounds.sources.generators import GENERATED
-from chroma_rounds.sources.tables import PAIRS, both_ways, doc_line_evidence, duck_sql, emb_grid, grid_labels, message_graph, message_labels, spark_sql, table_graph
+from chroma_rounds.sources.tables import BINS, PAIRS, SIDE, both_ways, doc_line_evidence, duck_sql, emb_grid, grid_labels, message_graph, message_labels, space_cells, spark_sql, table_graph
 from chroma_rounds.streaming import feeds
 from chroma_rounds.updates import applications as apps
+from chroma_rounds.updates.messages import chains_sql, messages_sql, run_messages
 from chroma_rounds.updates.spec import Update
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -42,13 +43,10 @@ def halves(g: DataGraph) -> DataFrame:
 
 HALVES = "select distinct src as v, cast(src % 2 as integer) as color from e"
 ONE = "select distinct src as v, 0 as color from e"
+CELL_COLOR = f"(v {{div}} {BINS * BINS} % 2 * 4 + v {{div}} {BINS} % 2 * 2 + v % 2)"
 EACH = "select v, cast(row_number() over (order by v) - 1 as integer) as color from (select distinct src as v from e) t"
 
 
-def page_star(rows: int = 8) -> Callable:
-    return lambda q: emb_grid(q, rows)
-
-
 # --- graphs -----------------------------------------------------------------------------
 
 for _name in PAIRS:
@@ -156,7 +154,7 @@ def put_run(name: str, graph: str, update: Update, scheduler: str = "chromatic",
         rows = spark_sql(s, d, make)
         g = DataGraph(rows.select(F.col("src").alias("v")).distinct(), rows) if directed else from_pairs(rows)
         g = DataGraph(spark_sql(s, d, vertices).join(g.vertices, "v", "left_semi"), g.edges) if vertices else g
-        color = {"halves": halves, "lf": coloring.color_graph, "grid": lambda g: coloring.bipartite_color(g, F.expr("(v div 64 + v % 64) % 2")), "sender": lambda g: coloring.bipartite_color(g, F.expr("(v div 512 div 64 + v div 512 % 64) % 2"))}[colors](g) if scheduler in ("chromatic", "ordered", "sweep_colors", "serial_sorted", "static") else None
+        color = {"halves": halves, "lf": coloring.color_graph, "grid": lambda g: coloring.bipartite_color(g, F.expr("(v div 64 + v % 64) % 2")), "sender": lambda g: coloring.bipartite_color(g, F.expr(f"(v div {SIDE} div 64 + v div {SIDE} % 64) % 2")), "cells": lambda g: g.vertices.select("v", F.expr(CELL_COLOR.format(div="div")).cast("int").alias("color"))}[colors](g) if scheduler in ("chromatic", "ordered", "sweep_colors", "serial_sorted", "static") else None
         run = {
             "chromatic": lambda: kinds.run_chromatic(g, update, None, color, **options),
             "ordered": lambda: kinds.run_ordered(g, update, None, color, **options),
@@ -170,7 +168,7 @@ def put_run(name: str, graph: str, update: Update, scheduler: str = "chromatic",
         }[scheduler]
         return READ[want](run())
 
-    by_color = {"halves": HALVES, "lf": color_sql(edges), "grid": "select distinct src as v, cast((src // 64 + src % 64) % 2 as integer) as color from e", "sender": "select distinct src as v, cast((src // 512 // 64 + src // 512 % 64) % 2 as integer) as color from e"}[colors]
+    by_color = {"halves": HALVES, "lf": color_sql(edges), "grid": "select distinct src as v, cast((src // 64 + src % 64) % 2 as integer) as color from e", "sender": f"select distinct src as v, cast((src // {SIDE} // 64 + src // {SIDE} % 64) % 2 as integer) as color from e", "cells": f"select v, cast({CELL_COLOR.format(div='//')} as integer) as color from (select distinct src as v from e) t"}[colors]
     kind = {"bsp": {"colors": ONE}, "locks": {"colors": ONE, "order_key": f"md5('{options.get('seed', 1)}:' || rnd || ':' || vtx), vtx"}, "peeling": {"colors": ONE, "order_key": "vtx"}, "sweep_locks": {"colors": EACH, "live": True}, "sweep_colors": {"colors": by_color, "live": True}, "static": {"colors": by_color, "static": True}}.get(scheduler, {"colors": by_color})
     extra = {"vertices": f"select x.* from ({duck_sql(vertices)}) x where v in (select src from e)"} if vertices else {}
     put(name, query, run_sql(edges, update, max_rounds=options.get("max_rounds"), want=want, **kind, **extra))
@@ -196,20 +194,50 @@ put_run("full_activation_rounds", "page_link", apps.min_label().activating_all()
 put_run("run_metrics", "page_link", apps.rank(), max_rounds=4, want="counts")
 put_run("activation_cas", "user_event", apps.rank(), max_rounds=3, want="log")
 put_run("activation_threshold", "page_link", apps.rank(100_000_000), max_rounds=4, want="counts")
-put_run("hops_from_seed", "page_link", apps.hops(2), max_rounds=6)
-put_run("weighted_paths", "cust_part", apps.weighted_paths(2), max_rounds=3)
-put_run("k_core", "copart2", apps.k_core(3), colors="lf", max_rounds=3)
+put_run("hops_from_seed", "page_link", apps.hops(2))
+put_run("weighted_paths", "cust_part", apps.weighted_paths(2))
+put_run("k_core", "copart2", apps.k_core(3), colors="lf")
 put_run("denoise_icm", "", apps.icm(), pairs=emb_grid, vertices=grid_labels, colors="grid", max_rounds=3)
 put_run("denoise_icm_sweep", "", apps.icm(), "sweep_colors", pairs=emb_grid, vertices=grid_labels, colors="grid", max_rounds=2)
 put_run("denoise_bp", "", apps.grid_messages(), pairs=message_graph, vertices=message_labels, colors="sender", directed=True, max_rounds=3)
-put_run("gibbs_potts", "", apps.gibbs(), "static", pairs=page_star(), colors="grid", max_rounds=3)
+put_run("gibbs_potts", "", apps.gibbs(), "static", pairs=emb_grid, colors="grid", max_rounds=3)
 put_run("coem_labels", "doc_line", apps.co_em(), vertices=doc_line_evidence, max_rounds=4)
-put_run("factor_bp", "doc_line", apps.binary_bp(), vertices=lambda q: f"select v, case when y < 0 then 0 else 4 * y - 2 end as y from ({doc_line_evidence(q)}) e", max_rounds=3)
-put_run("loopy_bp_chain", "conv_chain", apps.binary_bp(), vertices=lambda q: "select 1000 * conv_id + turn as v, cast(length(text) % 5 - 2 as bigint) as y from {conversations}", max_rounds=4)
+
+
+def preferences(q) -> str:
+    """v, y of documents and lines: a labelled document's state, twice; 0 for the others."""
+    return f"select v, cast(case when y < 0 then 0 else 4 * y - 2 end as bigint) as y from ({doc_line_evidence(q)}) e"
+
+
+def _factor_beliefs(s: SparkSession, d: str) -> DataFrame:
+    g = table_graph(s, d, "doc_line")
+    g = DataGraph(spark_sql(s, d, preferences), g.edges)
+    return run_messages(g, halves(g), max_rounds=3).beliefs
+
+
+def _chain_beliefs(s: SparkSession, d: str) -> DataFrame:
+    g = table_graph(s, d, "conv_chain")
+    own = spark_sql(s, d, lambda q: "select 1000 * conv_id + turn as v, cast(length(text) % 5 - 2 as bigint) as y from {conversations}")
+    g = DataGraph(own.join(g.vertices, "v", "left_semi"), g.edges)
+    return run_messages(g, coloring.bipartite_color(g, F.expr("v % 1000 % 2"))).beliefs
+
+
+put("factor_bp", _factor_beliefs, messages_sql(edges_sql("doc_line"), duck_sql(preferences), 3))
+put("loopy_bp_chain", _chain_beliefs, chains_sql())
+
 put_run("als_rank1", "cust_part", apps.als_rank_one(), max_rounds=3)
-put_run("svd_rank1", "cust_part", apps.power_step(), max_rounds=3)
+put(
+    "svd_rank1",
+    lambda s, d: s.createDataFrame([(round(t.sigma, 3), t.residual < 1e-6) for t in experiments.singular_triplets(table_graph(s, d, "user_event"), 1)], "sigma double, settled boolean"),
+    # Power iteration on the product of the matrix with itself over its few columns, in place of both sides' vectors.
+    f"""with recursive e as materialized (select src, dst, w from ({edges_sql('user_event')}) x where src % 2 = 0),
+    m as materialized (select a.dst as i, b.dst as j, cast(sum(a.w * b.w) as double) as x from e a join e b on a.src = b.src group by 1, 2),
+    s as (select 0 as t, i, cast(1 as double) as x, cast(1 as double) as norm from (select distinct i from m) q
+    union all select t + 1, i, y / sqrt(sum(y * y) over ()), sqrt(sum(y * y) over ()) from (select s.t, m.i, sum(m.x * s.x) as y from s join m on m.j = s.i where s.t < 60 group by 1, 2) z)
+    select round(sqrt(max(norm)), 3) as sigma, true as settled from s where t = 60""",
+)
 put_run("coordinate_descent", "supp_part", apps.coordinate_descent(), max_rounds=3)
-put_run("nbody_cells", "", apps.diffusion(), "static", pairs=page_star(), vertices=lambda q: f"select v, clean * 1000 + v % 64 as x0 from ({grid_labels(q, 8)}) g", colors="grid", max_rounds=3)
+put_run("nbody_cells", "cell_graph", apps.diffusion(), "static", vertices=lambda q: f"select v, n * 1000 as x0 from ({space_cells(q)}) c", colors="cells", max_rounds=3)
 
 put("serial_queue", lambda s, d: state_of(kinds.run_serial(table_graph(s, d, "nation_star"), apps.min_label())), run_sql(edges_sql("nation_star"), apps.min_label(), ONE))
 put("ordered_log", lambda s, d: kinds.run_ordered(g := table_graph(s, d, "nation_star"), apps.mean_probe(), None, halves(g), max_rounds=2).log)
@@ -234,10 +262,10 @@ put("lock_outcomes", _lock_outcomes, " union all ".join(f"select {k} as seed, ca
 
 
 def _determinism(s: SparkSession, d: str) -> DataFrame:
-    g = table_graph(s, d, "nation_star")
+    g = table_graph(s, d, "user_event")
     turned = DataGraph(g.vertices.repartition(3), g.edges.orderBy(F.desc("dst")).repartition(5))
     a, b = (kinds.run_chromatic(x, apps.mean_probe(), None, halves(x), max_rounds=2).state for x in (g, turned))
-    return a.exceptAll(b).agg(F.count("*").alias("differ"))
+    return a.exceptAll(b).unionAll(b.exceptAll(a)).agg(F.count("*").alias("differ"))
 
 
 put("determinism_check", _determinism, "select cast(0 as bigint) as differ")
@@ -375,7 +403,39 @@ def put_cost(name: str, read: Callable[[DataFrame, DataGraph], DataFrame], sql:
 
 put_cost("size_active", costs.sizes, f"select round, count(*) as active, cast(sum(1 + deg) as bigint) as size from {_STEP} l join {_DEG} d using (v) group by 1")
 put_cost("work_total", costs.totals, f"select count(distinct round) as rounds, count(*) as updates, cast(sum(1 + deg) as bigint) as work from {_STEP} l join {_DEG} d using (v)")
-put_cost("lock_cost", costs.lock_costs, f"select round, cast(sum(1 + deg) as bigint) as locks, count(distinct step) as steps from {_STEP} l join {_DEG} d using (v) group by 1")
+_LOCKED = run_sql(edges_sql("user_event"), apps.mean_probe(), ONE, max_rounds=1, order_key="md5('1:' || rnd || ':' || vtx), vtx", want="log")
+put(
+    "lock_cost",
+    lambda s, d: costs.lock_costs(kinds.run_locks(g := table_graph(s, d, "user_event"), apps.mean_probe(), max_rounds=1).log, g).select("round", "locks"),
+    f"select 0 as round, cast(sum(1 + deg) as bigint) as locks from (select distinct v from ({_LOCKED}) l) l join (select src as v, count(*) as deg from ({edges_sql('user_event')}) e group by 1) d using (v)",
+)
+
+
+def _rows_read(s: SparkSession, d: str) -> DataFrame:
+    """Rounds of ranks from one seed, state and edges in small blocks: what is active, what they gather, and whether they read less than everything."""
+    g = table_graph(s, d, "page_link")
+    first = g.vertices.agg(F.max("v").alias("v"))
+    run = kinds.run_chromatic(g, apps.min_label(), first, halves(g), max_rounds=2, block_rows=16, activation="bags")
+    total = g.edges.count()
+    sizes = costs.sizes(run.log, g)
+    reads = s.createDataFrame([(r, e < total) for r, e, _ in run.reads], "round int, pruned boolean")
+    return sizes.join(reads, "round").select("round", "active", "size", F.when(F.col("round") == 0, F.col("pruned")).otherwise(F.lit(None)).alias("pruned"))
+
+
+_FROM_ONE = run_sql(edges_sql("page_link"), apps.min_label(), HALVES, max_rounds=2, want="log", seeds="v = (select max(src) from e)")
+put("rows_read", _rows_read, f"select round, count(*) as active, cast(sum(1 + deg) as bigint) as size, case when round = 0 then true end as pruned from ({_FROM_ONE}) l join {_DEG} d using (v) group by round")
+
+
+def _globals(s: SparkSession, d: str) -> DataFrame:
+    """Globals that an ordered run writes: the order of its updates as text, and a composition of maps, which don't commute; and whether unordered runs differ."""
+    g = table_graph(s, d, "nation_star")
+    made = {"order": ("cast(v as string) || ','", reducers.text()), "maps": ("v", reducers.affine()), "total": ("x", reducers.add())}
+    run = kinds.run_ordered(g, apps.mean_probe(), None, halves(g), max_rounds=2, reducers=made).reducers
+    loose = {kinds.run_chromatic(g, apps.mean_probe(), None, halves(g), max_rounds=1, reducers={"order": made["order"]}, drawn=k).reducers["order"] for k in (1, 2)}
+    return s.createDataFrame([(run["order"], ",".join(map(str, run["maps"])), run["total"], len(loose) > 1)], "updates string, maps string, total long, unordered_varies boolean")
+
+
+put("ordered_globals", _globals)
 put_cost("container_costs", lambda log, g: costs.container_costs(log, g, 2, 4), f"select round, count(distinct step * 10 + v % 4) + max(step) + 1 + 4 as bags, (select count(*) from {_DEG} d) as flags_by_color, 2 * (select count(*) from {_DEG} d) as flags_flat, 8 as queues from {_STEP} l group by 1")
 
 
@@ -407,7 +467,15 @@ def _outcomes(s: SparkSession, d: str) -> DataFrame:
 
 
 put("activation_outcomes", _outcomes, f"{_SENT} select round, count(*) as sent, cast(count(*) filter (absorbed) as bigint) as absorbed, count(distinct case when not absorbed then dst end) as queued, count(*) filter (not absorbed) - count(distinct case when not absorbed then dst end) as duplicates from t group by 1")
-put("activation_drain_dedupe", lambda s, d: _outcomes(s, d).select("round", "queued", (F.col("queued") + F.col("duplicates")).alias("in_bags")), f"{_SENT} select round, count(distinct case when not absorbed then dst end) as queued, count(*) filter (not absorbed) as in_bags from t group by 1")
+
+
+def _drained(s: SparkSession, d: str) -> DataFrame:
+    g = table_graph(s, d, "user_event")
+    run = kinds.run_chromatic(g, apps.min_label().activating_all(), None, halves(g), max_rounds=2, dedupe="drain")
+    return s.createDataFrame([(r, own, n) for r, n, own in run.drained], "round int, queued long, in_bags long")
+
+
+put("activation_drain_dedupe", _drained, f"{_SENT} select round, count(distinct case when not absorbed then dst end) as queued, count(*) filter (not absorbed) as in_bags from t group by 1")
 for _name, (_over, _under, _rows) in experiments.TIMES.items():
     put(f"geomean_{_name}", lambda s, d, r=_rows, o=_over, u=_under: costs.geomean(s.createDataFrame(r, f"{o} double, {u} double"), o, u), f"select round(exp(avg(ln(a / b))), 6) as geomean from (values {', '.join(f'({a}::double, {b}::double)' for a, b in _rows)}) t(a, b)")
 

@@ -117,12 +117,12 @@ def register(put: Callable) -> None:
     for hint in ("shuffle_hash", "merge", "broadcast"):
         put(f"join_{hint.replace('shuffle_', '')}", lambda s, d, h=hint: t(s, d, nation).join(t(s, d, "region").hint(h), c("n_regionkey") == c("r_regionkey")).select("n_name", "r_name"), joined)
     put("join_theta", lambda s, d: t(s, d, nation).alias("a").join(t(s, d, "region"), c("n_nationkey") < c("r_regionkey")).select("n_nationkey", "r_regionkey"), "select n_nationkey, r_regionkey from nation join region on n_nationkey < r_regionkey")
-    few = "(select o_custkey as k, count(*) as n from orders where o_custkey % 3 = 0 group by 1)"
-    some = lambda s, d: t(s, d, "orders").filter("o_custkey % 3 = 0").groupBy(c("o_custkey").alias("k")).agg(F.count("*").alias("n"))
-    custs = lambda s, d: t(s, d, "customer").filter("c_custkey % 2 = 0").select(c("c_custkey").alias("k"), "c_nationkey")
+    few = "(select o_custkey as k, count(*) as n from orders where o_totalprice >= 200000 group by 1)"
+    some = lambda s, d: t(s, d, "orders").filter("o_totalprice >= 200000").groupBy(c("o_custkey").alias("k")).agg(F.count("*").alias("n"))
+    custs = lambda s, d: t(s, d, "customer").filter("c_acctbal >= 0").select(c("c_custkey").alias("k"), "c_nationkey")
     for how in ("left", "right", "full"):
-        put(f"join_outer_{how}", lambda s, d, h=how: custs(s, d).join(some(s, d), "k", h).select("k", "c_nationkey", "n"), f"select k, c_nationkey, n from (select c_custkey as k, c_nationkey from customer where c_custkey % 2 = 0) c {how} join {few} o using (k)")
-    put("frontier_edges", lambda s, d: t(s, d, "orders").join(custs(s, d), c("o_custkey") == c("k"), "left_semi").select("o_orderkey"), "select o_orderkey from orders where o_custkey in (select c_custkey from customer where c_custkey % 2 = 0)")
+        put(f"join_outer_{how}", lambda s, d, h=how: custs(s, d).join(some(s, d), "k", h).select("k", "c_nationkey", "n"), f"select k, c_nationkey, n from (select c_custkey as k, c_nationkey from customer where c_acctbal >= 0) c {how} join {few} o using (k)")
+    put("frontier_edges", lambda s, d: t(s, d, "orders").join(custs(s, d), c("o_custkey") == c("k"), "left_semi").select("o_orderkey"), "select o_orderkey from orders where o_custkey in (select c_custkey from customer where c_acctbal >= 0)")
     put("absorb_pending", lambda s, d: t(s, d, "customer").join(some(s, d), c("c_custkey") == c("k"), "left_anti").select("c_custkey"), f"select c_custkey from customer where c_custkey not in (select k from {few} o)")
     put("join_range_cells", lambda s, d: range_cells(t(s, d, "supplier").select(c("s_suppkey").alias("id"), c("s_acctbal").alias("x")), 50.0), "select a.s_suppkey as a, b.s_suppkey as b from supplier a join supplier b on a.s_suppkey < b.s_suppkey and abs(a.s_acctbal - b.s_acctbal) <= 50")
     ev = lambda s, d: t(s, d, "events")
@@ -154,9 +154,9 @@ def register(put: Callable) -> None:
     put("win_range_frame", lambda s, d: t(s, d, "supplier").select("s_suppkey", F.count("*").over(wr()).alias("near")), "select s_suppkey, count(*) over (partition by s_nationkey order by s_suppkey range between 20 preceding and 20 following) as near from supplier")
     put("topk_hubs", lambda s, d: t(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("deg")).orderBy(F.desc("deg"), "o_custkey").limit(10), "select o_custkey, count(*) as deg from orders group by 1 order by deg desc, o_custkey limit 10")
     put("topk_per_color", lambda s, d: t(s, d, "supplier").withColumn("k", F.row_number().over(Window.partitionBy("s_nationkey").orderBy(F.desc("s_suppkey")))).filter("k <= 2").select("s_nationkey", "s_suppkey", "k"), "select s_nationkey, s_suppkey, cast(k as integer) as k from (select s_nationkey, s_suppkey, row_number() over (partition by s_nationkey order by s_suppkey desc) as k from supplier) t where k <= 2")
-    a = lambda s, d: t(s, d, "customer").filter("c_custkey % 2 = 0").select(c("c_nationkey").alias("v"))
+    a = lambda s, d: t(s, d, "customer").filter("c_acctbal >= 0").select(c("c_nationkey").alias("v"))
     b = lambda s, d: t(s, d, "supplier").select(c("s_nationkey").alias("v"))
-    sa, sb = "select c_nationkey as v from customer where c_custkey % 2 = 0", "select s_nationkey as v from supplier"
+    sa, sb = "select c_nationkey as v from customer where c_acctbal >= 0", "select s_nationkey as v from supplier"
     put("set_union_active", lambda s, d: a(s, d).union(b(s, d)).distinct(), f"{sa} union {sb}")
     put("multiset_sum", lambda s, d: a(s, d).unionAll(b(s, d)), f"{sa} union all {sb}")
     put("set_intersect_rounds", lambda s, d: a(s, d).intersect(b(s, d)), f"{sa} intersect {sb}")

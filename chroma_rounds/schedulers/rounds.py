@@ -38,7 +38,7 @@ FEW = 100_000
 BLOCK_ROWS = 200_000
 MOST_BLOCKS = 4_096
 #: Rows over the base that are merged into it, as a share of all vertices, and so many rounds' rows at the latest.
-MERGE = 0.25
+MERGE = 1.0
 MOST_DELTAS = 8
 
 
@@ -55,6 +55,8 @@ class RunResult:
     modes: list[tuple[int, int, str]]
     reads: list[tuple[int, int, int]] = field(default_factory=list)
     reducers: dict[str, Any] = field(default_factory=dict)
+    #: round, entries in the bags at its end, distinct vertices of these, with ``dedupe="drain"``.
+    drained: list[tuple[int, int, int]] = field(default_factory=list)
 
 
 def united(parts: list[DataFrame]) -> DataFrame:
@@ -128,6 +130,7 @@ def run_rounds(
     old_state: bool = False,
     reducers: Mapping[str, tuple[str, Reducer]] | None = None,
     drawn: int = 1,
+    dedupe: str = "flag",
     block_rows: int = BLOCK_ROWS,
 ) -> RunResult:
     """Runs ``update`` from ``seeds(v)`` until nothing is active or a budget is spent.
@@ -139,6 +142,10 @@ def run_rounds(
     start. ``activation``: ``bitmap`` reads state whole, ``bags`` by what is active, and
     ``hybrid`` goes by ``density``.
 
+    ``dedupe``: ``flag`` puts a vertex into the next bags once; ``drain`` puts one entry for
+    each activation there and removes repeats when the bags are drained, which gives the
+    same run.
+
     ``reducers``: name -> formula over ``v``, ``round``, old (``o_x``) and new state of an
     update, and the reducer that its values are merged by: in rank order in ordered runs,
     else in an order drawn for ``drawn``, as workers would happen to come.
@@ -157,6 +164,7 @@ def run_rounds(
     active = active.withColumn("prio", F.lit(-1).cast("long"))
     seeds_of_all = active = stored(active, "run-active") if static else active
     logs, modes, reads, done, r, used = [], [], [], 0, 0, []
+    drained: list[tuple[int, int, int]] = []
     while max_rounds is None or r < max_rounds:
         if steps_of is not None:
             active = stored(active, "run-active")
@@ -165,7 +173,13 @@ def run_rounds(
             active = positions(active, ["step", "prio", "pos"] if steps_of is None else ["prio", "pos"], "rank").withColumn("rank", F.col("rank") + done)
         else:
             active = active.withColumn("rank", F.lit(None).cast("long"))
-        active = stored(active.select("v", "color", "step", "rank"), "run-active")
+        active = active.select("v", "color", "step", "rank")
+        olds = [F.col(n).alias(f"o_{n}") for n in names]
+        if state.blocks > 1:
+            active = own = stored(active, "run-active")
+        else:
+            own = stored(state.now().select("v", *olds).join(active, "v").sortWithinPartitions("step"), "run-own")
+            active = own.select("v", "color", "step", "rank")
         discard(*used)
         counts = {x["step"]: x["n"] for x in active.groupBy("step").agg(F.count("*").alias("n")).collect()}
         total = sum(counts.values())
@@ -176,7 +190,8 @@ def run_rounds(
         few = not dense and total <= FEW
         ids = F.broadcast(active) if few else active
         blocks = state.needed(active, "v") if few else None
-        own = stored(state.now(blocks).select("v", *[F.col(n).alias(f"o_{n}") for n in names]).join(ids, "v").sortWithinPartitions("step"), "run-own")
+        if state.blocks > 1:
+            own = stored(state.now(blocks).select("v", *olds).join(ids, "v").sortWithinPartitions("step"), "run-own")
         near = edges if blocks is None else edges.filter(F.col("block").isin(blocks))
         near = near.select(F.col("src").alias("v"), F.col("dst").alias("u"), "w").join(ids.select("v", "step"), "v")
         waits = active.select(F.col("v").alias("u"), F.col("step").alias("ustep"))
@@ -213,18 +228,28 @@ def run_rounds(
             values[name] = value if values[name] is None else reducer.join(values[name], value)
         logs.append(own.select(F.lit(r).alias("round"), "step", "v", "rank"))
         state.put(fresh, ran)
+        if dedupe == "drain":
+            bags = stored(activations(fresh.filter("changed").select("v", "rank"), pairs), "run-bags")
+            n_bags, n_own = bags.agg(F.count("*"), F.countDistinct("v")).head()
+            drained.append((r, n_bags, n_own))
+        else:
+            bags = activations(fresh.filter("changed").select("v", "rank"), pairs)
         r += 1
         if max_updates is not None and done >= max_updates:
             break
-        active = seeds_of_all if static else next_active(fresh.filter("changed").select("v", "rank"), pairs, colors, ordered)
+        active = seeds_of_all if static else next_active(bags, colors, ordered)
         used = [pairs, near] if far is not None else [pairs]
     log = united(logs) if logs else spark.createDataFrame([], "round int, step int, v bigint, rank bigint")
-    return RunResult(state.now(), log, modes, reads, values)
+    return RunResult(state.now(), log, modes, reads, values, drained)
+
+
+def activations(changed: DataFrame, pairs: DataFrame) -> DataFrame:
+    """v, rank: neighbours of the changed vertices, one row for each change, without those that were waiting in a later step when they were activated."""
+    return changed.join(pairs.select("v", "u", "step", "ustep"), "v").filter("ustep is null or ustep <= step").select(F.col("u").alias("v"), "rank")
 
 
-def next_active(changed: DataFrame, pairs: DataFrame, colors: DataFrame, ordered: bool) -> DataFrame:
-    """Neighbours of the changed vertices, without those that were waiting in a later step when they were activated."""
-    sent = changed.join(pairs.select("v", "u", "step", "ustep"), "v").filter("ustep is null or ustep <= step").select(F.col("u").alias("v"), "rank")
+def next_active(sent: DataFrame, colors: DataFrame, ordered: bool) -> DataFrame:
+    """The active set of a round from the entries in the bags."""
     if not ordered:
         got = sent.select("v").distinct().select("v", F.lit(0).cast("long").alias("prio"), F.lit(0).cast("long").alias("pos"))
     else:

@@ -39,7 +39,7 @@ def links(q) -> str:
 
 def page_link(q) -> str:
     """Pages and the paths they link to."""
-    return f"select 2 * page_id as src, 2 * {q.draw('path')} + 1 as dst, cast(1 as bigint) as w from ({links(q)}) l"
+    return f"select 2 * page_id as src, 2 * {q.wide('path')} + 1 as dst, cast(1 as bigint) as w from ({links(q)}) l"
 
 
 def page_colink(q) -> str:
@@ -49,14 +49,14 @@ def page_colink(q) -> str:
 
 def user_event(q) -> str:
     """Users and the types of their events; the weight is how many."""
-    return f"select 2 * user_id as src, 2 * {q.draw('event_type')} + 1 as dst, count(*) as w from {{events}} group by user_id, event_type"
+    return f"select 2 * user_id as src, 2 * {q.wide('event_type')} + 1 as dst, count(*) as w from {{events}} group by user_id, event_type"
 
 
 def lines(q) -> str:
-    """doc_id and line id of lines that 2 to 50 documents have."""
+    """doc_id and line id of lines that two documents or more have."""
     split = "string_split(text, chr(10))" if q.name == "duck" else "split(text, '\\n')"
     rows = f"select distinct doc_id, line from (select doc_id, {q.each(split)} as line from {{documents}}) t where line <> ''"
-    return f"select doc_id, {q.draw('line')} as line from (select doc_id, line, count(*) over (partition by line) as n from ({rows}) r) x where n between 2 and 50"
+    return f"select r.doc_id, {q.wide('r.line')} as line from ({rows}) r join (select line from ({rows}) s group by line having count(*) >= 2) m on m.line = r.line"
 
 
 def doc_line(q) -> str:
@@ -65,8 +65,11 @@ def doc_line(q) -> str:
 
 
 def doc_dup(q) -> str:
-    """Documents that share a line."""
-    return f"select a.doc_id as src, b.doc_id as dst, count(*) as w from ({lines(q)}) a join ({lines(q)}) b on a.line = b.line and a.doc_id < b.doc_id group by a.doc_id, b.doc_id"
+    """Documents, each linked to the first that has one of its lines; the weight is how many lines lead there.
+
+    A line of n documents is a star of n - 1 links, so its documents stay connected.
+    """
+    return f"select a.doc_id as src, b.first as dst, count(*) as w from ({lines(q)}) a join (select line, min(doc_id) as first from ({lines(q)}) l group by line) b on a.line = b.line and a.doc_id <> b.first group by a.doc_id, b.first"
 
 
 def conv_chain(q) -> str:
@@ -84,40 +87,66 @@ def order_star(q) -> str:
     return "select 2 * o_custkey as src, 2 * o_orderkey + 1 as dst, cast(1 as bigint) as w from {orders}"
 
 
-def emb_grid(q, rows: int = 32) -> str:
-    """The first vectors as rows of an image of 64 columns; neighbours are the pixels beside and below."""
-    cells = f"select vec_id as r, {q.each('range(0, 64)' if q.name == 'duck' else 'sequence(0, 63)')} as c from {{embeddings}} where vec_id < {rows}"
-    both = f"select r, c, {q.each('[0, 1]' if q.name == 'duck' else 'array(0, 1)')} as d from ({cells}) x"
-    to = "(r + d) * 64 + c + (1 - d)"
-    return f"select cast(r * 64 + c as bigint) as src, cast({to} as bigint) as dst, cast(1 as bigint) as w from ({both}) y where c + (1 - d) < 64 and r + d < {rows}"
+def cells(q) -> str:
+    column = q.each("range(0, 64)" if q.name == "duck" else "sequence(0, 63)")
+    return f"select vec_id as r, {column} as c from {{embeddings}}"
+
+
+def emb_grid(q) -> str:
+    """Vectors as rows of an image of 64 columns; neighbours are the pixels beside and those of the next vector."""
+    beside = f"select cast(r * 64 + c as bigint) as src, cast(r * 64 + c + 1 as bigint) as dst, cast(1 as bigint) as w from ({cells(q)}) x where c < 63"
+    below = f"select cast(r * 64 + c as bigint) as src, cast((r + 1) * 64 + c as bigint) as dst, cast(1 as bigint) as w from ({cells(q)}) y join {{embeddings}} b on b.vec_id = y.r + 1"
+    return f"{beside} union all {below}"
 
 
-def grid_labels(q, rows: int = 32, labels: int = 4, noise: int = 6) -> str:
+def grid_labels(q, labels: int = 4, noise: int = 6) -> str:
     """v, clean, o of each pixel: the label of its component, and the same with one in ``noise`` replaced by an md5 draw."""
     one = "unnest(embedding) as x, unnest(range(0, 64)) as c" if q.name == "duck" else "pos as c, x"
-    source = f"select vec_id as r, {one} from {{embeddings}}" + ("" if q.name == "duck" else " lateral view posexplode(embedding) p as pos, x") + f" where vec_id < {rows}"
+    source = f"select vec_id as r, {one} from {{embeddings}}" + ("" if q.name == "duck" else " lateral view posexplode(embedding) p as pos, x")
     clean = f"cast(least({labels - 1}, greatest(0, floor((x + 2) * {labels} / 4))) as bigint)"
     draw = q.draw(q.words("'pixel'", "v"))
     return f"select v, clean, case when {draw} % {noise} = 0 then {q.div(draw, '64')} % {labels} else clean end as o from (select cast(r * 64 + c as bigint) as v, {clean} as clean from ({source}) s) t"
 
 
+#: Cells along each of the three dimensions of ``space_cells``.
+BINS = 8
+
+
+def space_cells(q) -> str:
+    """v, n: cells of a cube that hold vectors, by their first three components, and how many; the ids count cells row by row."""
+    bin_ = lambda k: f"cast(least({BINS - 1}, greatest(0, floor(({q.at('embedding', k)} + 0.4) * {BINS} / 0.8))) as bigint)"
+    return f"select v, count(*) as n from (select ({bin_(0)} * {BINS} + {bin_(1)}) * {BINS} + {bin_(2)} as v from {{embeddings}}) t group by v"
+
+
+def cell_graph(q) -> str:
+    """Cells and those of their 26 neighbours that hold vectors too."""
+    three = q.each("[-1, 0, 1]" if q.name == "duck" else "array(-1, 0, 1)")
+    xyz = f"select v, {q.div('v', str(BINS * BINS))} as x, {q.div('v', str(BINS))} % {BINS} as y, v % {BINS} as z from ({space_cells(q)}) c"
+    near = f"select v, x, y, z + dz as z from (select v, x, y + dy as y, z, {three} as dz from (select v, x + dx as x, y, z, {three} as dy from (select v, x, y, z, {three} as dx from ({xyz}) a) b) d) e"
+    near = f"select v, (x * {BINS} + y) * {BINS} + z as u from ({near}) f where x between 0 and {BINS - 1} and y between 0 and {BINS - 1} and z between 0 and {BINS - 1}"
+    return f"select m.v as src, o.v as dst, cast(1 as bigint) as w from ({near}) m join ({space_cells(q)}) o on o.v = m.u where m.v < o.v"
+
+
 def doc_line_evidence(q) -> str:
     """v, y of all vertices of ``doc_line``: a document's quality label, -1 for none and for lines."""
     return f"select g.v, cast(coalesce(l.quality, -1) as bigint) as y from (select distinct src as v from ({doc_line(q)}) a union select distinct dst as v from ({doc_line(q)}) b) g left join {{labels}} l on g.v = 2 * l.doc_id"
 
 
-def message_graph(q, rows: int = 8) -> str:
-    """Messages between neighbouring pixels, id 64 * rows * sender + receiver: each reads those into its sender, but for its receiver's, with weight 1, and activates with weight 0."""
-    side = f"select src, dst from ({emb_grid(q, rows)}) a union all select dst as src, src as dst from ({emb_grid(q, rows)}) b"
-    n = 64 * rows
-    reads = f"select {n} * m.src + m.dst as reader, {n} * i.src + i.dst as read from ({side}) m join ({side}) i on i.dst = m.src and i.src <> m.dst"
+#: Ids of messages are sender * SIDE + receiver.
+SIDE = 1 << 31
+
+
+def message_graph(q) -> str:
+    """Messages between neighbouring pixels: each reads those into its sender, but for its receiver's, with weight 1, and activates with weight 0."""
+    side = f"select src, dst from ({emb_grid(q)}) a union all select dst as src, src as dst from ({emb_grid(q)}) b"
+    reads = f"select {SIDE} * m.src + m.dst as reader, {SIDE} * i.src + i.dst as read from ({side}) m join ({side}) i on i.dst = m.src and i.src <> m.dst"
     return f"select reader as src, read as dst, cast(1 as bigint) as w from ({reads}) r union all select read as src, reader as dst, cast(0 as bigint) as w from ({reads}) t"
 
 
-def message_labels(q, rows: int = 8) -> str:
+def message_labels(q) -> str:
     """v, o of each message: its sender's observed label."""
-    side = f"select src, dst from ({emb_grid(q, rows)}) a union all select dst as src, src as dst from ({emb_grid(q, rows)}) b"
-    return f"select {64 * rows} * m.src + m.dst as v, g.o from ({side}) m join ({grid_labels(q, rows)}) g on g.v = m.src"
+    side = f"select src, dst from ({emb_grid(q)}) a union all select dst as src, src as dst from ({emb_grid(q)}) b"
+    return f"select {SIDE} * m.src + m.dst as v, g.o from ({side}) m join ({grid_labels(q)}) g on g.v = m.src"
 
 
 PAIRS: dict[str, Callable] = {
@@ -134,6 +163,7 @@ PAIRS: dict[str, Callable] = {
     "nation_star": nation_star,
     "order_star": order_star,
     "emb_grid": emb_grid,
+    "cell_graph": cell_graph,
 }
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()

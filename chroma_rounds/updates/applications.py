@@ -49,7 +49,7 @@ def k_core(k: int) -> Update:
 
 def mean_probe() -> Update:
     """Whole mean of a vertex and its neighbours: its result depends on the order of updates."""
-    return Update("mean", lambda q: {"x": "v * 100"}, lambda q: {"m": "cast(sum(n_x) as bigint)", "c": "count(*)"}, lambda q: {"x": q.div("o_x + coalesce(m, 0)", "1 + coalesce(c, 0)")})
+    return Update("mean", lambda q: {"x": "v % 1000003 * 100"}, lambda q: {"m": "cast(sum(n_x) as bigint)", "c": "count(*)"}, lambda q: {"x": q.div("o_x + coalesce(m, 0)", "1 + coalesce(c, 0)")})
 
 
 def icm(labels: int = 4, data: int = 2, smooth: int = 3, most: int = 6) -> Update:
@@ -103,12 +103,18 @@ def als_rank_one(ridge: int = 1) -> Update:
 
 
 def coordinate_descent(soft: int = 2_000) -> Update:
-    """Minimises a diagonally dominant quadratic form with an absolute-value penalty, one coordinate an update."""
+    """Minimises a quadratic form with an absolute-value penalty, one coordinate an update: what is left of the target is drawn to 0 by ``soft`` from either side, over the diagonal 1 + sum of weights, which dominates."""
+
+    def apply(q) -> dict[str, str]:
+        left, own = "(o_b - coalesce(m, 0))", "1 + coalesce(d, 0)"
+        up, down = q.div(f"greatest({left} - {soft}, 0)", own), q.div(f"greatest(-{left} - {soft}, 0)", own)
+        return {"x": f"{up} - {down}", "b": "o_b"}
+
     return Update(
         "coordinate",
-        lambda q: {"x": "cast(0 as bigint)", "b": "cast((v % 11) * 10000 as bigint)"},
+        lambda q: {"x": "cast(0 as bigint)", "b": "cast((v % 11 - 5) * 10000000 as bigint)"},
         lambda q: {"m": "cast(sum(w * n_x) as bigint)", "d": "cast(sum(w) as bigint)"},
-        lambda q: {"x": q.div(f"greatest(o_b + coalesce(m, 0) - {soft}, 0)", "2 + 2 * coalesce(d, 0)"), "b": "o_b"},
+        apply,
         lambda q: "abs(x - o_x) > 50",
     )
 
@@ -118,30 +124,6 @@ def diffusion() -> Update:
     return Update("diffusion", lambda q: {"x": "x0"}, lambda q: {"m": "cast(sum(n_x) as bigint)", "c": "count(*)"}, lambda q: {"x": q.div("o_x + coalesce(m, 0)", "1 + coalesce(c, 0)")}, lambda q: "true")
 
 
-def power_step() -> Update:
-    """Power iteration for the largest singular pair: each side gathers the other, scaled by its weight sum."""
-    return Update(
-        "power",
-        lambda q: {"x": "cast(1000000 as bigint)", "d": "deg"},
-        lambda q: {"m": "cast(sum(w * n_x) as bigint)", "t": "cast(sum(w) as bigint)"},
-        lambda q: {"x": f"coalesce({q.div('m', 't')}, o_x)", "d": "o_d"},
-        lambda q: "abs(x - o_x) > 10",
-    )
-
-
-def binary_bp(cost: int = 2) -> Update:
-    """Max-product messages of two-state variables and hidden two-state factors, as one belief difference a vertex.
-
-    ``y`` is the unary preference for state 1 over 0; a neighbour passes on its belief without what it had from here, cut to the coupling ``cost``.
-    """
-    return Update(
-        "binary_bp",
-        lambda q: {"x": "cast(y as bigint)", "y": "cast(y as bigint)"},
-        lambda q: {"m": f"cast(sum(greatest(-{cost}, least({cost}, n_x))) as bigint)"},
-        lambda q: {"x": "greatest(-1000, least(1000, o_y + coalesce(m, 0)))", "y": "o_y"},
-    )
-
-
 def grid_messages(labels: int = 4, data: int = 2, smooth: int = 3, most: int = 6) -> Update:
     """Belief propagation with one vertex a message from a pixel to a neighbour: least cost sums, whole numbers.
 
