@@ -136,14 +136,14 @@ def compared(g: DataGraph, update: Update, color: DataFrame, rounds: int, which:
     return out
 
 
-def timed(run: Callable[[], object]) -> float:
-    """Median seconds of five runs."""
+def timed(run: Callable[[], object], times: int = 5) -> float:
+    """Median seconds of a number of runs."""
     took = []
-    for _ in range(5):
+    for _ in range(times):
         t = time.time()
         run()
         took.append(time.time() - t)
-    return sorted(took)[2]
+    return sorted(took)[times // 2]
 
 
 def halves(g: DataGraph) -> DataFrame:

@@ -89,3 +89,51 @@ def test_handshake_and_bounds(some):
     assert size == some.vertices.count() + some.edges.count()
     b = costs.run_bounds(log, some, 3, 4).head()
     assert b["at_least"] <= b["at_most"] and b["work"] == size + 4
+
+
+def test_beliefs_of_trees_are_exact(spark):
+    import itertools
+
+    from chroma_rounds.graph import DataGraph
+    from chroma_rounds.updates.messages import run_messages
+
+    rng = random.Random(8)
+    n = 9
+    links = [(rng.randrange(i), i) for i in range(1, n)]
+    own = {v: rng.randint(-3, 3) for v in range(n)}
+    weight = {e: rng.randint(1, 2) for e in links}
+    pairs = spark.createDataFrame([(a, b, weight[a, b]) for a, b in links], "src long, dst long, w long")
+    g = DataGraph(spark.createDataFrame(list(own.items()), "v long, y long"), from_pairs(pairs).edges)
+    got = {r["v"]: r["belief"] for r in run_messages(g, coloring.color_graph(g), cost=2).beliefs.collect()}
+    scores = {x: sum(own[v] * x[v] for v in own) - sum(2 * w * (x[a] != x[b]) for (a, b), w in weight.items()) for x in itertools.product((0, 1), repeat=n)}
+    assert got == {v: max(s for x, s in scores.items() if x[v]) - max(s for x, s in scores.items() if not x[v]) for v in own}
+
+
+def test_singular_values_equal_those_of_numpy(spark):
+    import numpy as np
+
+    from chroma_rounds.experiments import singular_triplets
+
+    m = np.random.default_rng(4).integers(1, 9, (4, 3))
+    m[0] += 20
+    pairs = spark.createDataFrame([(2 * i, 2 * j + 1, int(m[i, j])) for i in range(4) for j in range(3)], "src long, dst long, w long")
+    found = singular_triplets(from_pairs(pairs), 2, sweeps=8)
+    want = np.linalg.svd(m.astype(float))[1]
+    assert abs(found[0].sigma - want[0]) < 1e-6 * want[0] and found[0].residual < 1e-4
+    assert abs(found[1].sigma - want[1]) < 0.05 * want[1]
+
+
+def test_two_sided_descent_settles_at_the_least_value(spark):
+    from chroma_rounds.schedulers import kinds
+    from chroma_rounds.updates.applications import coordinate_descent
+
+    g = from_pairs(spark.createDataFrame([(1, 2, 1), (2, 3, 2), (1, 8, 1), (8, 10, 1)], "src long, dst long, w long"))
+    run = kinds.run_chromatic(g, coordinate_descent(), None, None)
+    x = {r["v"]: r["x"] for r in run.state.collect()}
+    near = {}
+    for r in g.edges.collect():
+        near.setdefault(r["src"], []).append((r["dst"], r["w"]))
+    for v, own in near.items():
+        left = (v % 11 - 5) * 10_000_000 - sum(w * x[u] for u, w in own)
+        assert abs(x[v] * (1 + sum(w for _, w in own)) - (0 if abs(left) <= 2_000 else left - 2_000 * (1 if left > 0 else -1))) < 400
+    assert min(x.values()) < 0 < max(x.values())
