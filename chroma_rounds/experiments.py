@@ -169,19 +169,18 @@ def seven_applications(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
-def twelve_graphs(s: SparkSession, d: str, factor: int = 1) -> DataFrame:
-    """Ranks with a budget of ``factor`` updates a vertex, six table graphs and six generated ones: vertices, edges, colours, updates and work of each."""
-    out = None
-    made = {n: (lambda n=n: table_graph(s, d, n)) for n in ("copart", "copart2", "cust_part", "supp_part", "page_link", "page_colink")}
-    made |= {n: (lambda n=n: from_pairs(spark_sql(s, d, GENERATED[n]))) for n in GENERATED if n != "banded_mesh"}
-    for name, make in made.items():
-        g = make()
-        color = halves(g) if name in ("cust_part", "supp_part", "page_link") else coloring.color_graph(g, "id" if name.startswith("grid") else "lf")
-        n = g.vertices.count()
-        run = kinds.run_chromatic(g, apps.rank(), None, color, max_updates=factor * n)
-        row = costs.totals(run.log, g).crossJoin(color.agg(F.countDistinct("color").alias("colors"))).select(F.lit(name).alias("graph"), F.lit(n).alias("vertices"), F.lit(g.edges.count()).alias("edges"), "updates", "work", (F.col("colors") > 1).alias("colored"))
-        out = row if out is None else out.unionByName(row)
-    return out
+#: The twelve graphs that ranks run on: six of tables, six generated.
+RANKED = ("copart", "copart2", "cust_part", "supp_part", "page_link", "page_colink", "grid2d", "grid3d", "recursive_matrix", "power_law", "random_local_4", "random_local_25")
+
+
+def ranked_graph(s: SparkSession, d: str, name: str, factor: int = 1) -> DataFrame:
+    """Ranks with a budget of ``factor`` updates a vertex: vertices, edges, updates and work, and whether there are several colours."""
+    g = from_pairs(spark_sql(s, d, GENERATED[name])) if name in GENERATED else table_graph(s, d, name)
+    color = halves(g) if name in ("cust_part", "supp_part", "page_link") else coloring.color_graph(g)
+    n = g.vertices.count()
+    run = kinds.run_chromatic(g, apps.rank(), None, color, max_updates=factor * n)
+    colors = color.agg(F.countDistinct("color").alias("colors"))
+    return costs.totals(run.log, g).crossJoin(colors).select(F.lit(name).alias("graph"), F.lit(n).alias("vertices"), F.lit(g.edges.count()).alias("edges"), "updates", "work", (F.col("colors") > 1).alias("colored"))
 
 
 def all_active(s: SparkSession, d: str) -> DataFrame:
@@ -236,9 +235,10 @@ def register(put: Callable) -> None:
     put("experiment_seven_applications", seven_applications)
     from chroma_rounds.sources.tables import PAIRS
 
-    each = {n: both_ways(duck_sql(PAIRS[n])) for n in ("copart", "copart2", "cust_part", "supp_part", "page_link", "page_colink")} | {n: both_ways(duck_sql(m)) for n, m in GENERATED.items() if n != "banded_mesh"}
     # A budget of one update a vertex is the first round whole, so work is all vertices and all edges.
-    put("experiment_twelve_graphs", twelve_graphs, " union all ".join(f"select '{n}' as graph, count(distinct src) as vertices, count(*) as edges, count(distinct src) as updates, cast(count(distinct src) + count(*) as bigint) as work, true as colored from ({e}) e" for n, e in each.items()))
+    for name in RANKED:
+        edges = both_ways(duck_sql(GENERATED[name] if name in GENERATED else PAIRS[name]))
+        put(f"experiment_rank_{name}", lambda s, d, n=name: ranked_graph(s, d, n), f"select '{name}' as graph, count(distinct src) as vertices, count(*) as edges, count(distinct src) as updates, cast(count(distinct src) + count(*) as bigint) as work, true as colored from ({edges}) e")
     n = "(select count(distinct 2 * user_id) + count(distinct event_type) from events)"
     put("experiment_all_active", all_active, f"select scheduler, cast(2 as bigint) as rounds, 2 * {n} as updates from (values ('chromatic'), ('ordered'), ('sweep_colors'), ('locks')) t(scheduler)")
     put("experiment_densities", densities, f"with v as (select distinct src as v from ({both_ways(duck_sql(PAIRS['emb_grid']))}) e) select p as percent, count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) as active, count(*) as flags, case when count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) >= 0.1 * count(*) then 'bitmap' else 'bags' end as mode, count(*) filter ({DUCK.draw(DUCK.words(chr(39) + 'seed' + chr(39), 'v'))} % 100 < p) as updates from v, (values (1), (5), (10), (50), (80), (100)) t(p) group by p")
