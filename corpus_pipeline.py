@@ -5,6 +5,13 @@ contaminated by the benchmark; then the rest in the mixed order of their sources
 their token ids. The mixed order is that of the rows in the stage's files, which the last
 stage writes its segments by; ``start`` counts ids in that order. Where rows come without
 files, as in tests, the last stage goes by ``doc_id``.
+
+Each stage judges a row by its own text, so rows without an id or with a repeated one are
+kept or dropped each by itself. Null texts are empty ones: scored like them, linked with
+nothing, free of benchmark passages, and encoded as the end id alone. Of equal rows that
+have words, the second stage keeps one. An empty table gives an empty one at every stage.
+Without two kinds of labels the first stage rejects nothing; without benchmark items the
+third drops nothing. Further columns are carried through all stages but the last.
 """
 
 from __future__ import annotations
