@@ -44,3 +44,15 @@ def test_entry_point_has_every_query():
     import __spark_entry__ as e
 
     assert set(q.QUERIES) <= set(e.queries()) and set(e.oracle_sql()) <= set(e.queries())
+
+
+@pytest.mark.parametrize("name", ["noisy_image", "denoise_icm", "denoise_error"])
+def test_pixels_just_below_an_edge(spark, tmp_path, name):
+    duckdb = pytest.importorskip("duckdb")
+    con = duckdb.connect()
+    con.execute(f"copy (select v::bigint as vec_id, list_transform(range(0, 64), lambda c: case when (c + v) % 3 = 0 then -5.8e-8 when c % 2 = 0 then 0.9999999 else -1e-9 end)::float[] as embedding, 0 as label from range(0, 3) t(v)) to '{tmp_path}/embeddings.parquet'")
+    con.execute(f"create view embeddings as select * from '{tmp_path}/embeddings.parquet'")
+    want = con.execute(q.ORACLES[name])
+    names = [d[0] for d in want.description]
+    got = q.QUERIES[name](spark, str(tmp_path))
+    assert Counter(tuple(plain(r[n]) for n in names) for r in got.collect()) == Counter(tuple(map(plain, r)) for r in want.fetchall())
