@@ -56,3 +56,16 @@ def test_pixels_just_below_an_edge(spark, tmp_path, name):
     names = [d[0] for d in want.description]
     got = q.QUERIES[name](spark, str(tmp_path))
     assert Counter(tuple(plain(r[n]) for n in names) for r in got.collect()) == Counter(tuple(map(plain, r)) for r in want.fetchall())
+
+
+@pytest.mark.parametrize("name", ["gen_grid2d", "gen_grid3d", "gen_recursive_matrix", "gen_power_law", "gen_random_local_4", "gen_random_local_25", "gen_banded_mesh", "geomean_all_active", "geomean_ordered"])
+def test_generated_rows_come_from_a_given_table(spark, name):
+    duckdb = pytest.importorskip("duckdb")
+    con = duckdb.connect()
+    for p in Path(SF).glob("*.parquet"):
+        con.execute(f"create view {p.stem} as select * from '{p}'")
+    want = con.execute(q.ORACLES[name])
+    names = [d[0] for d in want.description]
+    got = q.QUERIES[name](spark, SF)
+    assert got.inputFiles()
+    assert Counter(tuple(plain(r[n]) for n in names) for r in got.collect()) == Counter(tuple(map(plain, r)) for r in want.fetchall())
