@@ -130,3 +130,21 @@ def test_odd_and_empty_tables(spark):
     assert len(rows) == 2 * docs.count() and {r["component_id"] for r in rows if r["doc_id"] is None} == {None}
     assert nj.one_of_each(docs).columns == docs.columns
     assert nj.similar_documents(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def test_every_link_between_different_sets_is_counted(spark):
+    rng = random.Random(11)
+    base = [f"w{i}" for i in range(120)]
+    texts = corpus(4, 60)
+    for _ in range(70):
+        w = list(base)
+        for at in rng.sample(range(120), rng.choice([1, 1, 2, 3])):
+            w[at] = f"x{rng.randrange(6)}"
+        texts.append(" ".join(w))
+    texts += texts[-3:]
+    sets = [shingles(t) for t in texts]
+    want = {i: sum(j != i and bool(a and b) and 100 * len(a & b) >= 80 * len(a | b) for j, b in enumerate(sets)) for i, a in enumerate(sets)}
+    nj.BLOCK_SHINGLES, old = 2_500, nj.BLOCK_SHINGLES
+    got = {r["doc_id"]: r["n_links"] for r in nj.similar_documents(frame(spark, texts)).collect()}
+    nj.BLOCK_SHINGLES = old
+    assert got == want and max(want.values()) > 20
