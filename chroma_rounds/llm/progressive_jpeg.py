@@ -580,6 +580,13 @@ def tensor(rgb: list[np.ndarray], cols: int) -> np.ndarray:
     return np.stack(rgb, -1).reshape(-1, cols, 16, 16, 3).transpose(0, 2, 1, 3, 4).reshape(-1, 16 * cols, 3)
 
 
+def tensors(coef: np.ndarray, infos: list[dict]) -> Iterator[np.ndarray]:
+    """The (height, width, 3) tensor of each image of ``decode_images``."""
+    for i in infos:
+        rgb = tensor(planes(coef[i["first"] : i["first"] + 6 * i["units"]], i["quant"]), i["cols"])
+        yield np.ascontiguousarray(rgb[: i["h"], : i["w"]])
+
+
 def payload_of(text: str | None) -> tuple[int, bytes]:
     raw = (text or "").encode("utf-8", "surrogatepass")
     return len(raw), raw + b"\xff" * (max(1, -(-len(raw) // UNIT)) * UNIT - len(raw))
@@ -618,30 +625,28 @@ def digest_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         files, sizes = batch.column("media").to_pylist(), batch.column("payload_bytes").to_pylist()
         for a, b in gathered([len(f) for f in files]):
             coef, infos = decode_images(files[a:b])
-            quant = np.concatenate([np.repeat(i["quant"][None], 6 * i["units"], 0) for i in infos]) if any((i["quant"] != 1).any() for i in infos) else 1.0
-            first = np.array([i["first"] // 6 for i in infos])
-            rgb = [x.reshape(-1, 256).astype(np.int32) for x in planes(coef, quant)]
-            sums = np.stack([np.add.reduceat(x.sum(1), first) for x in rgb], 1)
-            squares = np.stack([np.add.reduceat(np.einsum("ij,ij->i", x, x), first, dtype=np.int64) for x in rgb], 1)
             raw = BYTE_OF[(coef + 128).clip(0, 256)].tobytes()
-            sha, crc, feats = [], [], []
-            for k, (info, n) in enumerate(zip(infos, sizes[a:b], strict=True)):
+            sha, crc, feats, pixels = [], [], [], []
+            for rgb, info, n in zip(tensors(coef, infos), infos, sizes[a:b], strict=True):
                 payload = raw[64 * info["first"] : 64 * info["first"] + n]
                 sha.append(hashlib.sha256(payload).hexdigest())
                 crc.append(zlib.crc32(payload[-32:]))
-                feats.append(f"{info['w']}x{info['h']};sum=" + ",".join(map(str, sums[k])) + ";sq=" + ",".join(map(str, squares[k])))
+                flat = rgb.reshape(-1, 3).astype(np.int64)
+                sums, squares = flat.sum(0), np.einsum("ij,ij->j", flat, flat)
+                feats.append(f"{rgb.shape[1]}x{rgb.shape[0]};sum=" + ",".join(map(str, sums)) + ";sq=" + ",".join(map(str, squares)))
+                pixels.append(hashlib.sha256(rgb).hexdigest())
             own = files[a:b]
             yield pa.RecordBatch.from_arrays(
-                [*(batch.column(c).slice(a, b - a) for c in ("doc_id", "n_bytes", "payload_bytes")), pa.array(sha), pa.array(crc, pa.int64()), pa.array([len(f) for f in own], pa.int64()), pa.array([hashlib.sha256(f).hexdigest() for f in own]), pa.array(feats)],
-                names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"],
+                [*(batch.column(c).slice(a, b - a) for c in ("doc_id", "n_bytes", "payload_bytes")), pa.array(sha), pa.array(crc, pa.int64()), pa.array([len(f) for f in own], pa.int64()), pa.array([hashlib.sha256(f).hexdigest() for f in own]), pa.array(feats), pa.array(pixels)],
+                names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "rgb_sha256"],
             )
 
 
-DIGEST = "doc_id bigint, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string"
+DIGEST = "doc_id bigint, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string, rgb_sha256 string"
 
 
 def media_digest(docs: DataFrame) -> DataFrame:
-    """Encodes, stores, reads back and decodes: a row of digests and pixel sums for each row of ``docs``."""
+    """Encodes, stores, reads back and decodes: a row of digests for each row of ``docs``, with sums and the hash of its RGB tensor."""
     return stored(encode_media(docs), "media").mapInArrow(digest_rows, DIGEST)
 
 
@@ -650,7 +655,7 @@ def tensor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         files = batch.column("media").to_pylist()
         for a, b in gathered([len(f) for f in files]):
             coef, infos = decode_images(files[a:b])
-            images = [tensor(planes(coef[i["first"] : i["first"] + 6 * i["units"]], i["quant"]), i["cols"])[: i["h"], : i["w"]] for i in infos]
+            images = list(tensors(coef, infos))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, b - a), pa.array([x.shape[0] for x in images], pa.int32()), pa.array([x.shape[1] for x in images], pa.int32()), pa.array([x.tobytes() for x in images], pa.binary())], names=["doc_id", "height", "width", "rgb"])
 
 

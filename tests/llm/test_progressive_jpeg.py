@@ -176,3 +176,13 @@ def test_odd_and_empty_tables(spark):
     docs = odd_frame(spark)
     assert pj.media_digest(docs).count() == docs.count()
     assert pj.media_digest(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def test_the_digest_is_read_from_the_tensors(spark):
+    docs = frame(spark, [None, "a few words", "more words " * 300, "é" * 5_000])
+    rows = {r["doc_id"]: r for r in pj.media_digest(docs).collect()}
+    for t in pj.media_tensors(pj.encode_media(docs)).collect():
+        rgb = np.frombuffer(t["rgb"], np.uint8).reshape(t["height"], t["width"], 3).astype(np.int64)
+        row = rows[t["doc_id"]]
+        assert row["rgb_sha256"] == hashlib.sha256(t["rgb"]).hexdigest()
+        assert row["feature"] == f"{t['width']}x{t['height']};sum={','.join(map(str, rgb.sum((0, 1))))};sq={','.join(map(str, (rgb * rgb).sum((0, 1))))}"
