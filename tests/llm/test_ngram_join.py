@@ -148,3 +148,24 @@ def test_every_link_between_different_sets_is_counted(spark):
     got = {r["doc_id"]: r["n_links"] for r in nj.similar_documents(frame(spark, texts)).collect()}
     nj.BLOCK_SHINGLES = old
     assert got == want and max(want.values()) > 20
+
+
+def test_links_of_many_near_copies_are_counted_without_a_row_each(spark):
+    rng = random.Random(17)
+    base = [f"w{i}" for i in range(150)]
+    texts = []
+    for k in range(160):
+        w = list(base)
+        for at in rng.sample(range(150), rng.choice([0, 1, 1, 1, 2, 3, 5])):
+            w[at] = f"y{k}"
+        texts.append(" ".join(w[: rng.choice([150, 150, 145, 130])]))
+    texts += texts[:5]
+    sets = [shingles(t) for t in texts]
+    want = {i: sum(j != i and 100 * len(a & b) >= 80 * len(a | b) for j, b in enumerate(sets)) for i, a in enumerate(sets)}
+    made, whole = [], nj.stored
+    nj.BLOCK_SHINGLES, old = 10_000, nj.BLOCK_SHINGLES
+    nj.stored = lambda df, label: (lambda out: made.append((label, out)) or out)(whole(df, label))
+    got = {r["doc_id"]: r["n_links"] for r in nj.similar_documents(frame(spark, texts)).collect()}
+    nj.BLOCK_SHINGLES, nj.stored = old, whole
+    assert got == want and max(want.values()) > 100
+    assert max(df.count() for label, df in made if "link" in label or "weight" in label) < 10 * len(texts)
