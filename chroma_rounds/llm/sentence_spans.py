@@ -41,19 +41,29 @@ INVERSE = pow(BASE, -1, 1 << 64)
 
 def pieces_of(texts: list) -> list[list[str]]:
     """The pieces of each text, which make it up again when joined."""
-    cuts, long, words, owner, held = [], [], [], [], 0
+    cuts, long, words, owner, gaps, held = [], [], [], [], [], 0
     for text in texts:
         cuts.append(SENTENCE.findall(text or ""))
         for s in cuts[-1]:
-            own = PIECE.findall(s)
-            long.append(len(own) > REACH)
+            own = s.split()
+            long.append(len(own) + s[0].isspace() > REACH)
             if long[-1]:
+                body = s.rstrip()
+                # Words with single blanks between them are joined again by these; others keep what is around them.
+                single = " ".join(own) == body
+                if not single:
+                    own = PIECE.findall(s)
                 words += own
                 owner.append(len(own))
+                gaps.append((" ", s[len(body) :]) if single else ("", ""))
     sizes = np.array(owner, np.int64)
     chosen = np.zeros(len(words), bool)
     if owner:
-        hashes = np.array([xxhash.xxh32_intdigest(w.strip()) for w in words], np.int64)
+        bare, at = [], 0
+        for n, (gap, _) in zip(owner, gaps, strict=True):
+            bare += words[at : at + n] if gap else [w.strip() for w in words[at : at + n]]
+            at += n
+        hashes = np.fromiter(map(xxhash.xxh32_intdigest, bare), np.int64, len(bare))
         sentence = np.repeat(np.arange(len(sizes)), sizes)
         n = len(words) - REACH + 1
         least, at = hashes[:n].copy(), np.arange(n)
@@ -63,17 +73,18 @@ def pieces_of(texts: list) -> list[list[str]]:
             at[less] = np.flatnonzero(less) + k
         chosen[at[sentence[:n] == sentence[REACH - 1 :]]] = True
     chosen[np.cumsum(sizes) - 1] = True
-    ends, sizes, is_long, out = chosen.tolist(), iter(sizes.tolist()), iter(long), []
+    ends = (np.flatnonzero(chosen) + 1).tolist()
+    sizes, gaps, is_long, out, next_end = iter(owner), iter(gaps), iter(long), [], 0
     for whole in cuts:
         parts = []
         for s in whole:
             if next(is_long):
-                last = held
-                for i in range(held, held + next(sizes)):
-                    if ends[i]:
-                        parts.append("".join(words[last : i + 1]))
-                        last = i + 1
-                held = last
+                last, (gap, rest) = held, next(gaps)
+                held += next(sizes)
+                while last < held:
+                    end = ends[next_end]
+                    parts.append(gap.join(words[last:end]) + (gap if end < held else rest))
+                    last, next_end = end, next_end + 1
             else:
                 parts.append(s)
         out.append(parts)
@@ -100,10 +111,9 @@ def spans_of(texts: list, run: int, min_words: int) -> tuple[np.ndarray, ...]:
     """Text index, first sentence, number of sentences, and two hashes (of 64 and 32 bits) of each span."""
     hashes, words, counts = [], [], []
     for pieces in pieces_of(texts):
-        parts = [p.split() for p in pieces]
-        parts_n = [len(p) for p in parts]
-        hashes += [xxhash.xxh3_64_intdigest(" ".join(p)) for p in parts]
-        words += parts_n
+        parts = [" ".join(p.split()) for p in pieces]
+        hashes.extend(map(xxhash.xxh3_64_intdigest, parts))
+        words.extend([p.count(" ") + 1 if p else 0 for p in parts])
         counts.append(len(parts))
     n = np.array(counts, np.int64)
     total = int(n.sum())

@@ -67,3 +67,20 @@ def test_odd_and_empty_tables(spark):
     assert len(got) == docs.count() and sum(r["n_removed"] > 0 for r in got) == 2
     assert ss.without_repeated_spans(docs.union(docs)).filter("n_removed > 0").count() == 4
     assert ss.without_repeated_spans(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def test_pieces_keep_blanks_and_end_at_the_least_words():
+    import xxhash
+
+    rng = random.Random(8)
+    for k in range(400):
+        gap = [" "] if k % 2 else [" ", "  ", "\t", "\xa0", "\x1c"]
+        t = rng.choice(["", "", " "]) + "".join(rng.choice(WORDS) + rng.choice(gap) for _ in range(rng.randint(1, 40))) + rng.choice(["", "end", "end. "])
+        own = ss.PIECE.findall(t)
+        h = [xxhash.xxh32_intdigest(w.strip()) for w in own]
+        cut = {max(range(i, i + ss.REACH), key=lambda j: (-h[j], j)) for i in range(len(own) - ss.REACH + 1) if len(own) > ss.REACH} | {len(own) - 1}
+        want, last = [], 0
+        for j in sorted(cut):
+            want.append("".join(own[last : j + 1]))
+            last = j + 1
+        assert ss.sentences(t) == want
