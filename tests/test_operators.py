@@ -137,3 +137,22 @@ def test_two_sided_descent_settles_at_the_least_value(spark):
         left = (v % 11 - 5) * 10_000_000 - sum(w * x[u] for u, w in own)
         assert abs(x[v] * (1 + sum(w for _, w in own)) - (0 if abs(left) <= 2_000 else left - 2_000 * (1 if left > 0 else -1))) < 400
     assert min(x.values()) < 0 < max(x.values())
+
+
+def test_tail_of_a_long_colouring_runs_in_one_task(spark, monkeypatch):
+    n = 45
+    pairs = [(a, b, 1) for a in range(n) for b in range(a + 1, n)] + [(100 + k, k % n, 1) for k in range(30)] + [(100 + k, 101 + k, 1) for k in range(29)]
+    g = from_pairs(spark.createDataFrame(pairs, "src long, dst long, w long"))
+    made, whole = [], coloring.stored
+    monkeypatch.setattr(coloring, "stored", lambda df, label: made.append(label) or whole(df, label))
+    got = {r["v"]: r["color"] for r in coloring.color_graph(g).collect()}
+    near = {}
+    for a, b, _ in pairs:
+        near.setdefault(a, set()).add(b)
+        near.setdefault(b, set()).add(a)
+    want = {}
+    for v in sorted(near, key=lambda v: (-len(near[v]), v)):
+        used = {want[u] for u in near[v] if u in want}
+        want[v] = next(k for k in range(len(near)) if k not in used)
+    assert got == want and max(got.values()) == n - 1
+    assert made.count("coloring-ready") <= 32
