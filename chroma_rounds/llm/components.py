@@ -2,11 +2,35 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chroma_rounds.llm.common import stored
 
+#: Up to so many links, about 50 MB in memory, are joined in one task; more of them by rounds of stars.
+FEW_LINKS = 1_000_000
+
+
+def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """u, root of all nodes of rows (u, v) of one task: the larger of two linked roots goes under the smaller until none is left."""
+    pairs = [[x.to_numpy(zero_copy_only=False) for x in batch.columns] for batch in batches]
+    if not pairs:
+        return
+    u, v = (np.concatenate(x) for x in zip(*pairs, strict=True))
+    names, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    u, v, root = at[: len(u)], at[len(u) :], np.arange(len(names))
+    while len(u):
+        a, b = root[u], root[v]
+        u, v = np.minimum(a, b)[a != b], np.maximum(a, b)[a != b]
+        np.minimum.at(root, v, u)
+        while (root[root] != root).any():
+            root = root[root]
+    yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(names[root])], names=["u", "root"])
+
 
 def components(links: DataFrame, label: str = "components", most_rounds: int = 60) -> DataFrame:
     """``u``, ``root`` for each node of ``links(u, v)``; ``root`` is the smallest node it reaches.
@@ -15,6 +39,8 @@ def components(links: DataFrame, label: str = "components", most_rounds: int = 6
     a fixed point is one star a component. Nodes and links never leave the executors.
     """
     links = stored(links.filter("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), label)
+    if links.count() <= FEW_LINKS:
+        return stored(links.select("u", "v").repartition(1).mapInArrow(joined, "u bigint, root bigint"), label)
     before = None
     for _ in range(most_rounds):
         both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))

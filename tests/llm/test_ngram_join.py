@@ -169,3 +169,35 @@ def test_links_of_many_near_copies_are_counted_without_a_row_each(spark):
     nj.BLOCK_SHINGLES, nj.stored = old, whole
     assert got == want and max(want.values()) > 100
     assert max(df.count() for label, df in made if "link" in label or "weight" in label) < 10 * len(texts)
+
+
+def test_components_in_one_task_and_by_rounds_are_equal(spark):
+    from chroma_rounds.llm import components as cc
+
+    rng = random.Random(3)
+    links = spark.createDataFrame([(rng.randrange(300), rng.randrange(300) - 150) for _ in range(200)], "u long, v long")
+    one = {r["u"]: r["root"] for r in components(links).collect()}
+    cc.FEW_LINKS, old = 0, cc.FEW_LINKS
+    rounds = {r["u"]: r["root"] for r in components(links).collect()}
+    cc.FEW_LINKS = old
+    assert one == rounds and len(set(one.values())) > 5
+
+
+def test_lists_are_whole_whatever_the_batches():
+    import pyarrow as pa
+
+    rng = random.Random(8)
+    rows = sorted({(rng.choice([-5, 0, 3, 3, 9, *range(20, 60)]), rng.randrange(40), 50, 0) for _ in range(400)} | {(3, 7, 50, -4), (99, 8, 50, -1)})
+    by_sig = {}
+    for sig, c, _, place in rows:
+        if place >= 0:
+            by_sig.setdefault(sig, []).append(c)
+    by_sig = {sig: cs for sig, cs in by_sig.items() if len(cs) > 1}
+    pairs = {p for cs in by_sig.values() for p in (itertools.combinations(cs, 2) if len(cs) <= nj.MOST_SHORT else ((c, cs[-1]) for c in cs[:-1]))}
+    assert max(map(len, by_sig.values())) > nj.MOST_SHORT
+    for size in (1, 7, 1000):
+        batches = [pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows[k : k + size], strict=True), (pa.int64(), pa.int64(), pa.int32(), pa.int32()), strict=True)], names=["sig", "c", "n", "place"]) for k in range(0, len(rows), size)]
+        got = [tuple(r.values()) for b in nj.shared_lists(iter(batches)) for r in b.to_pylist()]
+        assert sorted((sig, c) for kind, sig, c, _, _ in got if kind < nj.PAIR) == sorted((sig, c) for sig, cs in by_sig.items() for c in cs)
+        assert {(c, sig) for kind, sig, c, _, _ in got if kind == nj.PAIR} == pairs
+        assert sorted((sig, c, place) for kind, sig, c, _, place in got if kind == nj.END) == [(3, 7, 3), (99, 8, 0)]
