@@ -201,3 +201,14 @@ def test_lists_are_whole_whatever_the_batches():
         assert sorted((sig, c) for kind, sig, c, _, _ in got if kind < nj.PAIR) == sorted((sig, c) for sig, cs in by_sig.items() for c in cs)
         assert {(c, sig) for kind, sig, c, _, _ in got if kind == nj.PAIR} == pairs
         assert sorted((sig, c, place) for kind, sig, c, _, place in got if kind == nj.END) == [(3, 7, 3), (99, 8, 0)]
+
+
+def test_texts_that_are_not_wanted_stay_where_they_are(spark):
+    rows = nj.keyed(frame(spark, [f"text {k}" for k in range(3000)]))
+    wanted = nj.stored(rows.filter("doc_id % 300 = 0").select("key", "twin", (rows["doc_id"] * 2).alias("x")), "wanted")
+    nj.FEW_ROWS, old = 0, nj.FEW_ROWS
+    far = nj.rows_of(rows, wanted)
+    nj.FEW_ROWS = old
+    want = sorted((2 * k, f"text {k}") for k in range(0, 3000, 300))
+    assert sorted((r["x"], r["text"]) for r in far.collect()) == want
+    assert sorted((r["x"], r["text"]) for r in nj.rows_of(rows, wanted).collect()) == want
