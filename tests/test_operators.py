@@ -83,6 +83,29 @@ def test_csr_round_trip(some):
     assert back.edges.select("src", "dst").exceptAll(some.edges.select("src", "dst")).count() == 0
 
 
+@pytest.mark.parametrize("most", [1_000_000, 3])
+def test_csr_of_shared_keys_makes_no_pairs(spark, tmp_path, monkeypatch, most):
+    from chroma_rounds.operators import shared_keys
+    from chroma_rounds.sources import tables
+
+    rng = random.Random(4)
+    html = {2**40 * (k % 3) + k: "".join(f'<a href="/p{rng.randrange(12)}">' for _ in range(k % 4)) + ('<a href="/all">' if k < 25 else "") for k in range(40)}
+    spark.createDataFrame([*html.items(), (None, '<a href="/all">'), (99, None), (100, '<a href="/alone">')], "page_id long, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    g = tables.table_graph(spark, str(tmp_path), "page_colink")
+    want = sorted(map(tuple, from_pairs(g.edges).csr().collect()))
+    monkeypatch.setattr(shared_keys, "BATCH_TARGETS", 30)
+    monkeypatch.setattr(shared_keys.csr_of_members, "__defaults__", (most,))
+    if most > 3:
+        g = type(g)(g.vertices.limit(0), g.edges.limit(0), g.members)
+    assert sorted(map(tuple, g.csr().collect())) == want and len(want) > 25
+
+
+def test_csr_without_shared_keys_is_empty(spark):
+    from chroma_rounds.operators.shared_keys import csr_of_members
+
+    assert csr_of_members(spark.createDataFrame([(1, "a"), (2, "b"), (2, "b")], "v long, key string")).count() == 0
+
+
 def test_handshake_and_bounds(some):
     log = some.vertices.select(F.lit(0).alias("round"), F.pmod("v", F.lit(3)).cast("int").alias("step"), "v")
     size = costs.sizes(log, some).head()["size"]
