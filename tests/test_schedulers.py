@@ -137,3 +137,51 @@ def test_flags_that_wait_for_the_next_sweep(spark, six, color):
     runs = [kinds.run_sweep_colors(six, UPDATE, seeds, color, max_rounds=9, carry=c) for c in ("same_round", "next_round")]
     assert len(order(runs[0])[0]) > len(order(runs[1])[0]) == 1
     assert {r["x"] for x in runs for r in x.state.collect()} == {0}
+
+
+def test_long_chains_take_no_job_a_step(spark, monkeypatch):
+    from chroma_rounds.plans import store
+
+    n = 40
+    path = spark.createDataFrame([(a, b) for i in range(n - 1) for a, b in ((i, i + 1), (i + 1, i))], "src long, dst long")
+    key = spark.range(n + 1).select(F.col("id").alias("v"), F.struct("id").alias("p"))
+    labels, stored = [], store.stored
+    monkeypatch.setattr(store, "stored", lambda df, label, by=None: labels.append(label) or stored(df, label, by))
+    want = {**{v: v for v in range(n)}, n: 0}
+    assert dict(map(tuple, kinds.longest_chains(path, key).collect())) == want
+    assert len(labels) < 6
+    monkeypatch.setattr(kinds, "FEW_PAIRS", -1)
+    monkeypatch.setattr(kinds, "STEPS_BEFORE_TAIL", 3)
+    assert dict(map(tuple, kinds.longest_chains(path, key).collect())) == want
+
+
+@pytest.mark.parametrize("update", [apps.mean_probe(), apps.weighted_paths(3)])
+def test_steps_of_one_task_give_the_same_run(spark, monkeypatch, update):
+    import random
+
+    from chroma_rounds.schedulers import rounds
+
+    rng = random.Random(8)
+    g = from_pairs(spark.createDataFrame([(rng.randrange(30), rng.randrange(30), rng.randrange(1, 9)) for _ in range(50)], "src long, dst long, w long"))
+    runs = []
+    for most in (rounds.SMALL_STEP, -1):
+        monkeypatch.setattr(rounds, "SMALL_STEP", most)
+        res = kinds.run_locks(g, update, max_rounds=2)
+        runs.append((sorted(map(tuple, res.state.collect())), sorted(map(str, res.log.collect()))))
+    assert runs[0] == runs[1]
+
+
+def test_graphs_of_the_applications_are_stored_once(spark):
+    from chroma_rounds.experiments import applications_of
+
+    made = applications_of(spark, "/root/testdata/sf0.001")
+    assert len(made) == 5 and all(hasattr(g.edges, "stored_path") for _, g, _, _ in made)
+
+
+def test_runs_are_side_by_side_and_keep_their_order(spark):
+    import threading
+
+    from chroma_rounds.experiments import side_by_side
+
+    both = threading.Barrier(2, timeout=60)
+    assert [df.head()[0] for df in side_by_side(spark, [lambda k=k: (both.wait(), spark.range(k, k + 1))[1] for k in range(2)])] == [0, 1]
