@@ -6,6 +6,7 @@ import pytest
 from chroma_rounds.graph import DataGraph, SharedGraph, from_pairs
 from chroma_rounds.operators import coloring, lists
 from chroma_rounds.schedulers import kinds, rounds
+from chroma_rounds.sources.tables import table_graph
 from chroma_rounds.updates import applications as apps
 from chroma_rounds.updates.compiled import Reader, Unread, program
 
@@ -33,6 +34,12 @@ def test_lists_hold_the_edges_of_the_pairs(shared, monkeypatch):
     assert g.n_edges() == shared.edges.count() > 200
 
 
+def test_parts_of_orders_have_lists(spark):
+    shared = table_graph(spark, "/root/testdata/sf0.001", "copart")
+    g = shared.listed()
+    assert rows(g.edges.select("src", "dst", "w")) == rows(shared.edges.select("src", "dst", "w")) and g.n_edges() > 1000
+
+
 def test_an_empty_table_gives_an_empty_graph(spark, shared):
     g = SharedGraph(shared.vertices, shared.edges, shared.members.limit(0)).listed()
     assert g.n_edges() == 0 and coloring.color_graph(g).count() == 0
